@@ -95,6 +95,25 @@ def words_of(text: bytes | str | None) -> list[bytes]:
     return (text.encode() if isinstance(text, str) else bytes(text)).split()
 
 
+#: A key is hot when it holds more than this share of all rows: at most 1/HOT_SHARE keys can.
+HOT_SHARE = 1 / 2000
+
+
+def skew_join(big: DataFrame, small: DataFrame, keys: list[str], weight: str, how: str = "inner") -> DataFrame:
+    """``big`` joined with ``small`` (one row per key; ``weight``: how many rows of ``big`` have the key).
+
+    Rows of hot keys are joined by broadcast, where their number doesn't matter; there
+    are at most 1/HOT_SHARE such keys, whatever the input. The rest is shuffled.
+    ``how`` is inner or left.
+    """
+    small = durable(small, "small")
+    total = small.agg(F.sum(weight)).first()[0] or 0
+    is_hot = F.col(weight) > F.lit(total * HOT_SHARE)
+    hot, cold = small.where(is_hot), small.where(~is_hot)
+    head = F.broadcast(hot.select(*keys))
+    return big.join(F.broadcast(hot), keys).unionByName(big.join(head, keys, "left_anti").join(cold, keys, how))
+
+
 def let(value: Column, body) -> Column:
     """``body(v)`` with ``v`` bound to ``value``, which is evaluated once even if ``body`` uses it inside lambdas."""
     return F.get(F.transform(F.array(value), body), F.lit(0))

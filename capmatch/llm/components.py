@@ -1,0 +1,33 @@
+"""Connected components by repeated contraction."""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
+from .common import durable
+
+
+def components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
+    """(node, root) for every node of an edge; the root is the smallest id of its component.
+
+    Each round every node moves to the smallest id among itself and its neighbours and
+    edges are renamed accordingly, so components shrink to their smallest node, a star
+    in one round and a chain by a constant factor a round. A node with many neighbours
+    only meets sums and joins on narrow rows; nothing is collected but edge counts.
+    """
+    edges = durable(edges.select(F.col(a).alias("a"), F.col(b).alias("b")).where("a <> b").distinct(), "edges")
+    label = None
+    while True:
+        both = edges.unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
+        step = durable(both.groupBy(F.col("a").alias("node")).agg(F.min("b").alias("low")).select("node", F.least("node", "low").alias("root")), "step")
+        if label is None:
+            label = step
+        else:
+            moved = step.select(F.col("node").alias("root"), F.col("root").alias("next"))
+            label = durable(label.join(moved, "root", "left").select("node", F.coalesce("next", "root").alias("root")), "labels")
+        to = lambda side: step.select(F.col("node").alias(side), F.col("root").alias(f"{side}_root"))  # noqa: B023, E731
+        edges = edges.join(to("a"), "a").join(to("b"), "b").select(F.col("a_root").alias("a"), F.col("b_root").alias("b"))
+        edges = durable(edges.where("a <> b").distinct(), "edges")
+        if edges.isEmpty():
+            return label

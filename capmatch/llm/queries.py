@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import compression, decontaminate, licences, line_dedup, mixing, pii, quality_rules, toxicity, url_filter
+from . import compression, decontaminate, jaccard_join, licences, line_dedup, mixing, pii, quality_rules, toxicity, url_filter
 from .common import held_out, table
 
 
@@ -32,6 +32,10 @@ def op4_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", "n_lines", "n_dropped", F.sha2("text", 256).alias("kept_sha256"))
 
 
+def op5_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard_join.jaccard_components(table(spark, sf_dir, "documents").select("doc_id", "text"))
+
+
 def op6_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = mixing.mix(table(spark, sf_dir, "documents").select("doc_id", "text", "source"))
     return out.select("doc_id", "size", "source_size", "target", "taken", "source", "position")
@@ -65,6 +69,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op2_compression_quality": op2_compression_quality,
         "op3_quality_rules": op3_quality_rules,
         "op4_line_dedup": op4_line_dedup,
+        "op5_jaccard_join": op5_jaccard_join,
         "op6_mixing": op6_mixing,
         "op7_pii": op7_pii,
         "op8_decontaminate": op8_decontaminate,
