@@ -187,40 +187,32 @@ def fit(voted: DataFrame, votes: str) -> tuple[VoteModel, dict[str, float]]:
     return model, dict(zip(sorted(found), model.posterior(patterns).tolist(), strict=True)) if found else {}
 
 
-def judge(voted: DataFrame, into: str, posterior: dict[str, float], threshold: float = 0.5) -> DataFrame:
-    """Adds the base measures, ``base_failed``, ``quality`` (posterior), ``votes`` and ``kept``."""
-    spark, p = voted.sparkSession, into
-    known = spark.createDataFrame(sorted(posterior.items()), f"{p}pattern string, {p}quality double")
+def _judged(voted: DataFrame, p: str, posterior: dict[str, float], threshold: float) -> DataFrame:
+    """Adds <p>quality, <p>failed and <p>kept; the table of patterns has 3^rules rows at most."""
+    known = voted.sparkSession.createDataFrame(sorted(posterior.items()), f"{p}pattern string, {p}quality double")
     rows = voted.join(F.broadcast(known), F.col(f"{p}votes") == F.col(f"{p}pattern"), "left")
     m = lambda name: F.col(f"{p}m")[name]
     failed = (m("n_words") < LEAST_WORDS) | (100 * m("n_repeat_words") > MOST_REPEATED * m("n_words"))
-    out = replaced(
-        rows,
-        **{f: m(f) for f in FEATURES[:5]},
-        base_failed=failed,
-        votes=F.col(f"{p}votes"),
-        quality=F.col(f"{p}quality"),
-        kept=~failed & (F.coalesce(F.col(f"{p}quality"), F.lit(0.0)) >= threshold),
-    )
-    return out.drop(*[c for c in out.columns if c.startswith(p)])
+    rows = rows.withColumn(f"{p}failed", failed)
+    return rows.withColumn(f"{p}kept", ~F.col(f"{p}failed") & (F.coalesce(F.col(f"{p}quality"), F.lit(0.0)) >= threshold))
 
 
-def quality_rules(docs: DataFrame, text: str = "text", threshold: float = 0.5) -> DataFrame:
-    """Measures, votes, posterior and verdict for each row of ``docs``: one pass to fit, one to judge.
+def _posterior(docs: DataFrame, text: str, p: str) -> dict[str, float]:
+    return fit(with_votes(docs.select(F.col(f"`{text}`").alias("text")), "text", p), f"{p}votes")[1]
 
-    Nothing is shuffled but the pattern counts, and the posterior table that is
-    broadcast has 3^rules rows at most.
-    """
+
+def quality_rules(docs: DataFrame, text: str = "text", threshold: float = 0.5) -> DataFrame:
+    """``docs`` with the base measures, ``base_failed``, ``votes``, ``quality`` (posterior) and ``kept``: one
+    pass to fit, one to judge. Nothing is shuffled but the counts of vote patterns."""
     p = hidden(docs, "cm_")
-    _, posterior = fit(with_votes(docs.select(F.col(f"`{text}`").alias("text")), "text", p), f"{p}votes")
-    return judge(with_votes(docs, text, p), p, posterior, threshold)
+    rows = _judged(with_votes(docs, text, p), p, _posterior(docs, text, p), threshold)
+    added = {f: F.col(f"{p}m")[f] for f in FEATURES[:5]} | {"base_failed": F.col(f"{p}failed")}
+    out = replaced(rows, **added, votes=F.col(f"{p}votes"), quality=F.col(f"{p}quality"), kept=F.col(f"{p}kept"))
+    return out.drop(*[c for c in out.columns if c.startswith(p)])
 
 
 def quality_filter(docs: DataFrame, text: str = "text", threshold: float = 0.5) -> DataFrame:
-    """The rows that are kept, with the columns they came with."""
-    name = hidden(docs, "cm_verdict_")
+    """The rows of ``docs`` that are kept, with the columns they came with."""
     p = hidden(docs, "cm_")
-    _, posterior = fit(with_votes(docs.select(F.col(f"`{text}`").alias("text")), "text", p), f"{p}votes")
-    marked = docs.withColumn(name, F.struct(*[F.col(f"`{c}`") for c in docs.columns]))
-    judged = judge(with_votes(marked.select(name, F.col(f"`{text}`").alias("text")), "text", p), p, posterior, threshold)
-    return judged.where("kept").select(f"{name}.*")
+    rows = _judged(with_votes(docs, text, p), p, _posterior(docs, text, p), threshold)
+    return rows.where(f"{p}kept").select(*[F.col(f"`{c}`") for c in docs.columns])
