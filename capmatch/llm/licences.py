@@ -42,7 +42,7 @@ TEMPLATES = {
     "mit-grant": 'Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the "Software"), to deal in the Software without restriction, including without limitation the rights to use, copy, modify, merge, publish, distribute, sublicense, and/or sell copies of the Software, and to permit persons to whom the Software is furnished to do so, subject to the following conditions:',
     "mpl-2.0": "This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0. If a copy of the MPL was not distributed with this file, You can obtain one at http://mozilla.org/MPL/2.0/.",
     "unlicense": "This is free and unencumbered software released into the public domain.",
-    "all-rights-reserved": "Copyright. All rights reserved.",
+    "all-rights-reserved": "All rights reserved.",
 }
 
 
@@ -52,6 +52,22 @@ def template_bigrams(text: str) -> list[str]:
     return list(dict.fromkeys([f"{a} {b}" for a, b in zip(words, words[1:])] or words))
 
 
+def anchor_words(grams: list[str], threshold: float) -> list[str]:
+    """Words of a template of which every unit that reaches the threshold has one.
+
+    With |A| in bounds, Dice >= t implies |A n B| >= t/(2-t) |B|, so a unit can miss
+    |B| - ceil(t/(2-t) |B|) bigrams at most. The words taken, longest first, touch more
+    bigrams than that.
+    """
+    spare = len(grams) + int(-(len(grams) * threshold / (2 - threshold) - 1e-9) // 1)
+    anchors: list[str] = []
+    for word in sorted({w for g in grams for w in g.split(" ")}, key=lambda w: (-len(w), w)):
+        if sum(any(w in anchors for w in g.split(" ")) for g in grams) > spare:
+            break
+        anchors.append(word)
+    return anchors
+
+
 def normalised(text: Column) -> Column:
     """Words in lower case (A-Z) of ASCII letters, digits and other scripts, separated by one space."""
     return F.trim(F.regexp_replace(ascii_lower(text), "[\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+", " "))
@@ -78,6 +94,7 @@ def license_scan(docs: DataFrame, text: str = "text", threshold: float = 0.8, te
     p = hidden(docs, "cm_")
     parts = {name: template_bigrams(body) for name, body in sorted(templates.items())}
     bounds = {name: size_bounds(len(b), threshold) for name, b in parts.items()}
+    anchors = sorted({w for b in parts.values() for w in anchor_words(b, threshold)})
     low, high = min(a for a, _ in bounds.values()), max(b for _, b in bounds.values())
     body = F.coalesce(F.col(f"`{text}`"), F.lit(""))
     # Lines, blank-line paragraphs of several lines and the whole text; a unit of n words has n - 1 bigrams at most.
@@ -90,7 +107,8 @@ def license_scan(docs: DataFrame, text: str = "text", threshold: float = 0.8, te
         lambda x: F.char_length(x["body"]) >= 2 * low,
     )
     wordy = F.transform(roomy, lambda x: F.struct(x["unit"].alias("unit"), F.split(normalised(x["body"]), " ").alias("words")))
-    sized = F.filter(wordy, lambda x: F.size(x["words"]) > low)
+    anchored = lambda words: F.arrays_overlap(words, F.array(*map(F.lit, anchors)))
+    sized = F.filter(wordy, lambda x: (F.size(x["words"]) > low) & anchored(x["words"]))
     grams = F.transform(sized, lambda x: F.struct(x["unit"].alias("unit"), bigrams(x["words"]).alias("grams")))
     near = F.filter(grams, lambda x: F.size(x["grams"]).between(low, high))
 
@@ -102,7 +120,8 @@ def license_scan(docs: DataFrame, text: str = "text", threshold: float = 0.8, te
             hits.append(F.struct(dice.alias("dice"), F.lit(name).alias("name"), x["unit"].alias("unit")))
         return F.filter(F.array(*hits), lambda h: h["dice"] >= threshold)
 
-    rows = docs.withColumn(f"{p}hits", F.flatten(F.transform(near, scored)))
+    some = anchored(F.split(normalised(body), " "))
+    rows = docs.withColumn(f"{p}hits", F.when(some, F.flatten(F.transform(near, scored))).otherwise(F.array().cast(f"array<{BEST}>")))
     better = lambda a, b: (b["dice"] > a["dice"]) | ((b["dice"] == a["dice"]) & (b["name"] < a["name"]))
     first = F.struct(F.lit(0.0).alias("dice"), F.lit(None).cast("string").alias("name"), F.lit(None).cast("int").alias("unit"))
     best = F.aggregate(f"{p}hits", first, lambda a, b: F.when(better(a, b), b).otherwise(a))
