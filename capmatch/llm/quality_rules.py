@@ -180,11 +180,13 @@ def with_votes(docs: DataFrame, text: str, into: str, rules: tuple[Rule, ...] =
 def fit(voted: DataFrame, votes: str) -> tuple[VoteModel, dict[str, float]]:
     """The model, and the posterior of each vote pattern that occurs: at most 3^rules rows reach the driver."""
     found = {r[0]: r[1] for r in voted.groupBy(votes).count().collect()}
+    if not found:
+        return fit_votes(np.empty((0, 0)), np.empty(0)), {}
     signs = {"+": 1, "-": 0, ".": -1}
     patterns = np.array([[signs[c] for c in k] for k in sorted(found)], dtype=np.int8).reshape(len(found), -1)
     counts = np.array([found[k] for k in sorted(found)], dtype=np.float64)
     model = fit_votes(patterns, counts)
-    return model, dict(zip(sorted(found), model.posterior(patterns).tolist(), strict=True)) if found else {}
+    return model, dict(zip(sorted(found), model.posterior(patterns).tolist(), strict=True))
 
 
 def _judged(voted: DataFrame, p: str, posterior: dict[str, float], threshold: float) -> DataFrame:
