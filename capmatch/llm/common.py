@@ -111,7 +111,7 @@ def skew_join(big: DataFrame, small: DataFrame, keys: list[str], weight: str, ho
     is_hot = F.col(weight) > F.lit(total * HOT_SHARE)
     hot, cold = small.where(is_hot), small.where(~is_hot)
     head = F.broadcast(hot.select(*keys))
-    return big.join(F.broadcast(hot), keys).unionByName(big.join(head, keys, "left_anti").join(cold, keys, how))
+    return big.join(F.broadcast(hot), keys).unionByName(big.join(head, keys, "left_anti").join(cold.hint("merge"), keys, how))
 
 
 def let(value: Column, body) -> Column:

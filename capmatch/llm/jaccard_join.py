@@ -36,7 +36,7 @@ SKETCH = 8
 #: Tokens put last in the order by their own frequency: bound of what is broadcast, and the least count that matters.
 COMMON_TOKENS, COMMON_FROM = 250_000, 16
 #: Shingles of the sets that one verification task holds on either side.
-CHUNK_SHINGLES = 1_000_000
+CHUNK_SHINGLES = 100_000
 
 _LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
 _MIX = (np.uint64(0x9E3779B97F4A7C15), np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB))
@@ -117,7 +117,7 @@ def _sketch_rows(k: int):
             yield pa.RecordBatch.from_arrays([pa.array(np.zeros(len(sets), dtype=bool)), part.column("id"), size, _signed(k1), _signed(k2), _lists(sketch)], names)
             fresh = {(int(a), int(b)): s for a, b, s in zip(k1, k2, sets, strict=True)}  # copies don't make a token common
             held += fresh.values()
-            if len(held) >= 5000 or sum(map(len, held)) > 8 * CHUNK_SHINGLES:
+            if len(held) >= 5000 or sum(map(len, held)) > 80 * CHUNK_SHINGLES:
                 yield from counted()
         if held:
             yield from counted()
@@ -144,12 +144,13 @@ def _common_tokens(counted: DataFrame) -> tuple[np.ndarray, np.ndarray]:
 
 
 def _prefix_rows(k: int, percent: int, shared):
-    """Per row with shingles: its prefix in the common order, and the last place that the prefix reaches."""
+    """Per row with shingles: its prefix in the common order, the last place that it reaches, and how many common
+    tokens it ends with."""
 
     def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         common, level = shared.value
         for part, sets in _sets(batches, k):
-            ids, n, last, prefix = [], [], [], []
+            ids, n, last, common_last, prefix = [], [], [], [], []
             for i, s in zip(part.column("id").to_pylist(), sets, strict=True):
                 if not len(s):
                     continue
@@ -162,8 +163,10 @@ def _prefix_rows(k: int, percent: int, shared):
                 ids.append(i)
                 n.append(len(s))
                 last.append(place[first[-1]])
+                common_last.append(int((place[first] >> np.uint64(58) > 0).sum()))
                 prefix.append(s[first])
-            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(n, pa.int64()), _signed(last), _lists(prefix)], ["id", "n", "last", "prefix"])
+            arrays = [pa.array(ids, pa.int64()), pa.array(n, pa.int64()), _signed(last), pa.array(common_last, pa.int32()), _lists(prefix)]
+            yield pa.RecordBatch.from_arrays(arrays, ["id", "n", "last", "n_common", "prefix"])
 
     return rows
 
@@ -199,6 +202,11 @@ def _verified(percent: int):
     return links
 
 
+def shuffled(side: DataFrame) -> DataFrame:
+    """A side that grows with the corpus: joined by a shuffle at every size, so plans behave alike on small inputs."""
+    return side.hint("merge")
+
+
 def _verify(wanted: DataFrame, members: DataFrame, docs: DataFrame, k: int, percent: int) -> DataFrame:
     """Links (q, x) among ``wanted`` (q, t) and ``members`` (t, x), on whole sets.
 
@@ -208,7 +216,7 @@ def _verify(wanted: DataFrame, members: DataFrame, docs: DataFrame, k: int, perc
     their sets built.
     """
     needed = wanted.select(F.col("q").alias("id")).unionByName(members.select(F.col("x").alias("id"))).distinct()
-    sets = docs.join(needed, "id", "left_semi").mapInArrow(_set_rows(k), "id bigint, n bigint, set array<bigint>")
+    sets = docs.join(shuffled(needed), "id", "left_semi").mapInArrow(_set_rows(k), "id bigint, n bigint, set array<bigint>")
     sets = durable(sets, "sets")
 
     def side(rows: DataFrame, name: str) -> tuple[DataFrame, DataFrame]:
@@ -223,7 +231,7 @@ def _verify(wanted: DataFrame, members: DataFrame, docs: DataFrame, k: int, perc
     left = durable(left.join(grid, "t").select("t", own("q").alias("i"), spread("x_chunks").alias("j"), F.col("q").alias("id")), "queries")
     right = durable(right.join(grid, "t").select("t", spread("q_chunks").alias("i"), own("x").alias("j"), F.col("x").alias("id")), "targets")
     renamed = sets.select(F.col("id").alias("id"), F.col("set").alias("set"))
-    both = left.join(sets.drop("n"), "id").groupBy("t", "i", "j").cogroup(right.join(renamed, "id").groupBy("t", "i", "j"))
+    both = left.join(shuffled(sets.drop("n")), "id").groupBy("t", "i", "j").cogroup(right.join(shuffled(renamed), "id").groupBy("t", "i", "j"))
     return both.applyInArrow(_verified(percent), "q bigint, x bigint")
 
 
@@ -260,21 +268,26 @@ def jaccard_components(docs: DataFrame, text: str = "text", doc_id: str = "doc_i
     groups = components(links, "q", "x")
 
     # The matrix: prefix tokens of the classes, united by group.
-    prefixes = body.mapInArrow(_prefix_rows(k, percent, shared), "id bigint, n bigint, last bigint, prefix array<bigint>")
+    prefixes = body.mapInArrow(_prefix_rows(k, percent, shared), "id bigint, n bigint, last bigint, n_common int, prefix array<bigint>")
     reps = classes.select(F.col("rep").alias("id")).distinct().join(groups.withColumnRenamed("node", "id"), "id", "left")
     members = durable(reps.select("id", F.coalesce("root", "id").alias("g")), "members")
-    prefixes = durable(prefixes.join(members, "id"), "prefixes")
-    tokens = prefixes.select("id", "g", "n", F.explode("prefix").alias("token")).repartition("token")
-    matrix = tokens.groupBy("token", F.col("g").alias("other")).agg(F.min("n").alias("low"), F.max("n").alias("high"))
-    met = tokens.join(matrix, "token").where((F.col("g") < F.col("other")) & _compatible(F.col("n"), F.col("low"), F.col("high"), percent))
-    met = met.groupBy(F.col("id").alias("q"), "n", F.col("other").alias("g")).agg(F.count("*").alias("met"), F.min("low").alias("low"), F.max("high").alias("high"))
+    weighed = members.join(members.groupBy("g").agg(F.count("*").alias("size")), "g")
+    prefixes = durable(prefixes.join(shuffled(weighed), "id"), "prefixes")
+    tokens = prefixes.select("id", "g", "size", "n", "n_common", F.size("prefix").alias("p"), F.posexplode("prefix").alias("pos", "token")).repartition("token")
+    matrix = tokens.groupBy("token", F.col("g").alias("other")).agg(F.first("size").alias("other_size"), F.min("n").alias("low"), F.max("n").alias("high"), F.min("pos").alias("other_pos"))
+    # Of two groups the smaller one asks and the larger one answers with its union: one row a token, however many members.
+    n = F.col("n")
+    asks = F.struct("size", "g") < F.struct(F.col("other_size").alias("size"), F.col("other").alias("g"))
+    least_size, most_size = F.greatest(F.col("low"), F.ceil(percent * n / 100)), F.least(F.col("high"), F.floor(100 * n / F.lit(percent)))
+    # The first token that two linked sets share stands early in both, for what stands before it isn't shared. A
+    # common token counts only where it can be that first one; `needed` allows for those that are left out.
+    early = (F.col("pos") <= n - _overlap(n, least_size, percent)) & (F.col("other_pos") <= most_size - _overlap(n, most_size, percent))
+    met = tokens.join(matrix, "token").where(asks & _compatible(n, F.col("low"), F.col("high"), percent) & ((F.col("pos") < F.col("p") - F.col("n_common")) | early))
+    met = met.groupBy(F.col("id").alias("q"), "n", "n_common", F.col("other").alias("g")).agg(F.count("*").alias("met"), F.min("low").alias("low"), F.max("high").alias("high"))
     # A member x shares with q what both prefixes share, and then no more than is left of the one whose prefix
     # ends first in the order. Either may be that one; the members' sizes lie between low and high.
-    n = F.col("n")
     rest = lambda size: F.floor(F.ceil(percent * size / F.lit(100)) - 1)
-    low = F.greatest(F.col("low"), F.ceil(percent * n / 100))
-    high = F.least(F.col("high"), F.floor(100 * n / F.lit(percent)))
-    needed = F.least(_overlap(n, low, percent) - rest(n), _overlap(n, high, percent) - rest(high) - 2)
+    needed = F.least(_overlap(n, least_size, percent) - rest(n), _overlap(n, most_size, percent) - rest(most_size) - 2) - F.col("n_common")
     opened = durable(met.where(F.col("met") >= needed).select("q", "g"), "opened")
     inside = opened.select("g").distinct().join(members, "g").select(F.col("g").alias("t"), F.col("id").alias("x"))
     more = _verify(opened.select("q", F.col("g").alias("t")), inside, body, k, percent)
