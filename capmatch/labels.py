@@ -2,11 +2,14 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from .graphs import CapacityGraph
+from .shipping import ship
 
 
 def normalise(df: DataFrame, col: str, low: float, high: float, into: str = "label", decimal: bool = False) -> DataFrame:
@@ -81,11 +84,6 @@ def beta_fit(df: DataFrame, x: Column) -> DataFrame:
 
 def beta_sample(g: CapacityGraph, a: float, b: float, seed: int, into: str = "cpu") -> CapacityGraph:
     """The same topology with beta-distributed labels; a node's draw depends on its id and the seed only."""
-    import numpy as np
-    import pandas as pd
-
-    from .shipping import ship
-
     ship(g.nodes.sparkSession)
 
     @F.pandas_udf("double")
