@@ -1 +1,46 @@
-ORACLES: dict[str, str] = {}
+"""SQL twins of the corpus queries that SQL can express over whole tables.
+
+Not among them: classifiers and EM (2, 3, 10), set joins and automata at full size (5, 8), the mix, whose order is a
+Spark hash (6), validated spans (7) and the model's verdicts (9); the tests hold these against brute force.
+"""
+
+from __future__ import annotations
+
+from .common import LOWER, UPPER
+from .licences import TEMPLATES, size_bounds, template_bigrams
+
+_BLANKS = "' ' || chr(9) || chr(10) || chr(11) || chr(12) || chr(13)"
+
+LINE_DEDUP = (
+    f"WITH s AS (SELECT doc_id, string_split(coalesce(text, ''), chr(10)) AS lines FROM documents), "
+    f"l AS (SELECT doc_id, unnest(lines) AS line, generate_subscripts(lines, 1) AS pos FROM s), "
+    f"k AS (SELECT doc_id, line, pos, translate(trim(line, {_BLANKS}), '{UPPER}', '{LOWER}') AS key FROM l), "
+    "f AS (SELECT key, max(doc_id) AS last FROM k WHERE length(key) >= 40 GROUP BY key HAVING count(DISTINCT doc_id) >= 5), "
+    "m AS (SELECT k.*, f.key IS NOT NULL AND doc_id <> last AS gone FROM k LEFT JOIN f ON f.key = k.key) "
+    "SELECT doc_id, count(*) AS n_lines, count(*) FILTER (WHERE gone) AS n_dropped, "
+    "sha256(coalesce(string_agg(line, chr(10) ORDER BY pos) FILTER (WHERE NOT gone), '')) AS kept_sha256 FROM m GROUP BY doc_id"
+)
+
+
+def license_scan(threshold: float = 0.8) -> str:
+    rows = []
+    for name, body in TEMPLATES.items():
+        grams = template_bigrams(body)
+        low, high = size_bounds(len(grams), threshold)
+        rows.append(f"('{name}', [{', '.join(repr(g) for g in grams)}], {low}, {high})")
+    return (
+        f"WITH t(name, grams, low, high) AS (VALUES {', '.join(rows)}), "
+        "d AS (SELECT doc_id, coalesce(text, '') AS body FROM documents), "
+        "p AS (SELECT doc_id, string_split(body, chr(10)) || list_filter(string_split_regex(body, '\\n[ \\t\\r]*\\n'), lambda x: contains(x, chr(10))) || CASE WHEN contains(body, chr(10)) THEN [body] ELSE [] END AS units FROM d), "
+        "u AS (SELECT doc_id, unnest(units) AS body, generate_subscripts(units, 1) - 1 AS unit FROM p), "
+        f"w AS (SELECT doc_id, unit, string_split(trim(regexp_replace(translate(body, '{UPPER}', '{LOWER}'), '[\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+', ' ', 'g'), ' '), ' ') AS words FROM u), "
+        "g AS (SELECT doc_id, unit, CASE WHEN len(words) > 1 THEN list_distinct(list_transform(range(1, len(words)), lambda i: words[i] || ' ' || words[i + 1])) ELSE words END AS grams FROM w), "
+        "s AS (SELECT doc_id, unit, name, 2.0::DOUBLE * len(list_intersect(g.grams, t.grams)) / (len(g.grams) + len(t.grams)) AS dice FROM g JOIN t ON len(g.grams) BETWEEN low AND high), "
+        f"h AS (SELECT *, row_number() OVER (PARTITION BY doc_id ORDER BY dice DESC, name, unit) AS rn FROM s WHERE dice >= {threshold}), "
+        "n AS (SELECT doc_id, count(DISTINCT name) AS n FROM h GROUP BY doc_id) "
+        "SELECT d.doc_id, h.name AS license, round(coalesce(h.dice, 0.0::DOUBLE), 9) AS dice, h.unit::INT AS license_unit, coalesce(n.n, 0) AS n_licenses "
+        "FROM d LEFT JOIN h ON h.doc_id = d.doc_id AND rn = 1 LEFT JOIN n ON n.doc_id = d.doc_id"
+    )
+
+
+ORACLES: dict[str, str] = {"op1_license_scan": license_scan(), "op4_line_dedup": LINE_DEDUP}
