@@ -124,6 +124,12 @@ def struct_array(value: Iterable[Sequence], *names: str) -> Column:
     return F.array(*[F.struct(*[F.lit(x).alias(n) for n, x in zip(names, row, strict=True)]) for row in value])
 
 
+def pieces(*columns, rows: int = 250):
+    """Values of Arrow columns, a few hundred rows at a time, so that long texts are not all held as objects."""
+    for at in range(0, len(columns[0]), rows):
+        yield from zip(*[c.slice(at, rows).to_pylist() for c in columns], strict=True)
+
+
 def held_out(doc_id: Column, mod: int, rest: int) -> Column:
     """crc32 of the id written as text, modulo ``mod``, equals ``rest``; a null id counts as the empty text."""
     return (F.crc32(F.coalesce(doc_id.cast("string"), F.lit("")).cast("binary")) % mod) == rest
