@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..shipping import ship
-from .common import durable, hidden, replaced
+from .common import durable, hidden, pieces, replaced
 
 #: Item words in one broadcast automaton (a word makes two states at most).
 BLOCK_WORDS = 100_000
@@ -140,8 +140,19 @@ class ItemAutomaton:
         return hits, items
 
 
-HITS = "struct<n_words:bigint,spans:array<struct<first:bigint,last:bigint>>,items:array<bigint>>"
-_HITS = pa.struct([("n_words", pa.int64()), ("spans", pa.list_(pa.struct([("first", pa.int64()), ("last", pa.int64())]))), ("items", pa.list_(pa.int64()))])
+HITS = "struct<n_words:bigint,spans:array<struct<first:bigint,last:bigint>>,items:array<bigint>,clean:string>"
+_SPANS = pa.list_(pa.struct([("first", pa.int64()), ("last", pa.int64())]))
+_HITS = pa.struct([("n_words", pa.int64()), ("spans", _SPANS), ("items", pa.list_(pa.int64())), ("clean", pa.string())])
+
+
+def without(body: bytes, spans: list[tuple[int, int]]) -> str:
+    """The text without these word ranges."""
+    at = [m.span() for m in _WORD.finditer(body)]
+    kept, begin = [], 0
+    for first, last in spans:
+        kept.append(body[begin : at[first][0]])
+        begin = at[last][1]
+    return b"".join([*kept, body[begin:]]).decode("utf-8", "replace")
 
 
 def _merged(spans: list[tuple[int, int]]) -> list[tuple[int, int]]:
@@ -153,24 +164,28 @@ def _merged(spans: list[tuple[int, int]]) -> list[tuple[int, int]]:
     return out
 
 
-def _scan_udf(shared, ids: list[int]):
+def _scan_udf(shared, ids: list[int], cut: bool):
+    """``cut``: also give the text without its hits, where it has any. Declared nondeterministic, so that a plan which
+    filters and projects the result still scans once."""
+
     @F.arrow_udf(HITS)
     def scan(text: pa.Array, before: pa.Array) -> pa.Array:
         automaton, rows = shared.value, []
-        for body, old in zip(text.to_pylist(), before.to_pylist(), strict=True):
+        for body, old in pieces(text, before):
             words = normal_words(body)
             spans, items = automaton.scan(words)
             found = {ids[k] for k in items}
             if old is not None:
                 spans = _merged(spans + [(x["first"], x["last"]) for x in old["spans"]])
                 found |= set(old["items"])
-            rows.append({"n_words": len(words), "spans": [{"first": a, "last": b} for a, b in spans], "items": sorted(found)})
+            clean = without(body, spans) if cut and spans else None
+            rows.append({"n_words": len(words), "spans": [{"first": a, "last": b} for a, b in spans], "items": sorted(found), "clean": clean})
         return pa.array(rows, _HITS)
 
-    return scan
+    return scan.asNondeterministic()
 
 
-def benchmark_hits(docs: DataFrame, benchmark: DataFrame, text: str = "text", item_id: str = "item_id", item_text: str = "text", window: int = 10, into: str = "hits", block_words: int = BLOCK_WORDS) -> DataFrame:
+def benchmark_hits(docs: DataFrame, benchmark: DataFrame, text: str = "text", item_id: str = "item_id", item_text: str = "text", window: int = 10, into: str = "hits", block_words: int = BLOCK_WORDS, cut: bool = False) -> DataFrame:
     """``docs`` with the struct ``into``: n_words, spans of hit words, ids of the items found.
 
     The benchmark is read in blocks by a hash of the item; a benchmark of one block
@@ -187,7 +202,7 @@ def benchmark_hits(docs: DataFrame, benchmark: DataFrame, text: str = "text", it
         block = items if blocks == 1 else items.where(F.pmod(F.xxhash64("id"), F.lit(blocks)) == k)
         rows = sorted((r["id"], normal_words(r["body"].encode())) for r in block.collect())
         shared = spark.sparkContext.broadcast(ItemAutomaton([w for _, w in rows], window))
-        out = out.withColumn(into, _scan_udf(shared, [i for i, _ in rows])(F.col(f"`{text}`").cast("binary"), F.col(into)))
+        out = out.withColumn(into, _scan_udf(shared, [i for i, _ in rows], cut and k + 1 == blocks)(F.col(f"`{text}`").cast("binary"), F.col(into)))
         if k + 1 < blocks:
             out = durable(out, "hits")
     return out
@@ -208,29 +223,10 @@ def measure_hits(hits: DataFrame, into: str = "hits") -> DataFrame:
     ).drop(into)
 
 
-def _cut_udf():
-    @F.arrow_udf("string")
-    def cut(text: pa.Array, hits: pa.Array) -> pa.Array:
-        out = []
-        for body, found in zip(text.to_pylist(), hits.to_pylist(), strict=True):
-            if body and found and found["spans"]:
-                at = [m.span() for m in _WORD.finditer(body)]
-                kept, begin = [], 0
-                for x in found["spans"]:
-                    kept.append(body[begin : at[x["first"]][0]])
-                    begin = at[x["last"]][1]
-                body = b"".join([*kept, body[begin:]])
-            out.append(None if body is None else body.decode("utf-8", "replace"))
-        return pa.array(out, pa.string())
-
-    return cut
-
-
 def decontaminate(docs: DataFrame, benchmark: DataFrame, text: str = "text", window: int = 10, most_covered: float = 0.5) -> DataFrame:
     """Documents without their hit spans; a document is dropped when hits cover more than ``most_covered`` of its words."""
     into = hidden(docs, "cm_hits")
-    rows = benchmark_hits(docs, benchmark, text, window=window, into=into)
+    rows = benchmark_hits(docs, benchmark, text, window=window, into=into, cut=True)
     n_hit = F.aggregate(F.col(into)["spans"], F.lit(0).cast("long"), lambda n, x: n + x["last"] - x["first"] + 1)
     rows = rows.where(n_hit <= most_covered * F.col(into)["n_words"])
-    clean = F.when(F.size(F.col(into)["spans"]) > 0, _cut_udf()(F.col(f"`{text}`").cast("binary"), F.col(into))).otherwise(F.col(f"`{text}`"))
-    return rows.withColumn(text, clean).select(*[F.col(f"`{c}`") for c in docs.columns])
+    return rows.withColumn(text, F.coalesce(F.col(into)["clean"], F.col(f"`{text}`"))).select(*[F.col(f"`{c}`") for c in docs.columns])

@@ -22,7 +22,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..shipping import ship
-from .common import hidden, replaced
+from .common import hidden, pieces, replaced
 
 #: Fixed values of the base contract.
 SYMBOLS = b"#*$%&|<>"
@@ -77,11 +77,11 @@ def _measure_udf():
 
     @F.arrow_udf("struct<" + ",".join(f"{f}:bigint" for f in FEATURES) + ">")
     def measure(text: pa.Array) -> pa.Array:
-        rows = [measures(x) for x in text.to_pylist()]
+        rows = [measures(x) for (x,) in pieces(text)]
         columns = zip(*rows, strict=True) if rows else [[] for _ in FEATURES]
         return pa.StructArray.from_arrays([pa.array(c, pa.int64()) for c in columns], names=[f for f, _ in fields])
 
-    return measure
+    return measure.asNondeterministic()  # else a plan that filters by it and returns it measures twice
 
 
 @dataclass(frozen=True)
