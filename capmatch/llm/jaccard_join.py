@@ -47,7 +47,7 @@ class _WordHashes(dict):
     """Hash of each word, kept while a partition is read."""
 
     def __missing__(self, word: bytes) -> int:
-        if len(self) > 500_000:
+        if len(self) > 100_000:
             self.clear()
         h = self[word] = xxhash.xxh3_64_intdigest(word)
         return h
@@ -76,8 +76,8 @@ def shingle_set(text: bytes | None, k: int, hashes: dict[bytes, int]) -> np.ndar
 def _sets(batches: Iterator[pa.RecordBatch], k: int) -> Iterator[tuple[pa.RecordBatch, list[np.ndarray]]]:
     hashes = _WordHashes()
     for batch in batches:
-        for at in range(0, batch.num_rows, 1000):
-            part = batch.slice(at, 1000)
+        for at in range(0, batch.num_rows, 250):
+            part = batch.slice(at, 250)
             yield part, [shingle_set(x, k, hashes) for x in part.column("body").to_pylist()]
 
 
@@ -95,7 +95,7 @@ SKETCHES = "common boolean, id bigint, n bigint, k1 bigint, k2 bigint, sketch ar
 
 
 def _sketch_rows(k: int):
-    """Per row: size, two sums that tell sets apart, min-hashes. Per 5,000 rows or so also the tokens that
+    """Per row: size, two sums that tell sets apart, min-hashes. Per 5,000 rows (a million shingles) at most also the tokens that
     occur in two sets or more, with their counts; a token used widely does so in many places."""
 
     def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -117,7 +117,7 @@ def _sketch_rows(k: int):
             yield pa.RecordBatch.from_arrays([pa.array(np.zeros(len(sets), dtype=bool)), part.column("id"), size, _signed(k1), _signed(k2), _lists(sketch)], names)
             fresh = {(int(a), int(b)): s for a, b, s in zip(k1, k2, sets, strict=True)}  # copies don't make a token common
             held += fresh.values()
-            if len(held) >= 5000 or sum(map(len, held)) > 80 * CHUNK_SHINGLES:
+            if len(held) >= 5000 or sum(map(len, held)) > 1_000_000:
                 yield from counted()
         if held:
             yield from counted()
