@@ -7,9 +7,9 @@ as unwanted, all others as wanted, and the words that keep company with seeds ge
 their weight from the counts. Rules are decisions about sites, so they overrule the
 model and don't train it.
 
-What is broadcast is bounded: only words and tokens that make up at least 1/MODEL_WORDS
-of all occurrences enter a model, so each has MODEL_WORDS entries at most; counting
-covers all pages.
+Every word and every token enters its model, however rare: the models are tables, not
+dictionaries. Distinct names ask the word counts for their substrings, and tokens get
+their weights, by joins; only keys that hold many rows are broadcast (``skew_join``).
 
 Defined cases: a null url, or one without ``://``, has an empty host and path, fits no
 rule and has no token; it gets the prior's verdict, allow. Null html adds no word.
@@ -20,15 +20,14 @@ from __future__ import annotations
 
 import math
 import re
-from dataclasses import dataclass
-from functools import lru_cache
+from collections.abc import Mapping
 
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..shipping import ship
-from .common import ascii_lower, durable, hidden, replaced
+from .common import ascii_lower, durable, hidden, replaced, skew_join
 
 # The rules of the query contract as (verdict, host, path).
 RULES = (("allow", "com", "/"), ("block", "example.com", "/en/"), ("allow", "www.example.com", "/en/"), ("block", "net", "/es/"), ("block", "net", "/fr/"))
@@ -39,8 +38,9 @@ SEEDS = (
 )
 #: Words that sites of either kind join with others: known to the splitter, without weight of their own.
 JOINERS = ("free", "win", "cheap", "farm", "track", "best", "online", "shop", "buy", "blog", "news", "www", "mail", "site", "web", "example", "com", "net", "org")
-MODEL_WORDS = 50_000
 LONGEST = 24
+#: Substrings of this many names are joined as a key of their own even if no word, as they may be hot.
+CROWD = 1000
 
 
 def host_of(url: Column) -> Column:
@@ -65,125 +65,117 @@ def best_rule(host: Column, path: Column, rules=RULES) -> tuple[Column, Column]:
     return rule, verdict
 
 
-class Splitter:
+def best_split(name: str, cost: Mapping[str, float], unknown: float) -> list[str]:
     """Most probable words of a run of letters under a unigram model; unknown words cost by their length."""
-
-    def __init__(self, counts: dict[str, int]):
-        total = sum(counts.values()) or 1
-        self.cost = {w: -math.log(n / total) for w, n in counts.items()}
-        self.unknown = math.log(total) + math.log(10)
-        self.split = lru_cache(200_000)(self._split)
-
-    def _split(self, name: str) -> tuple[str, ...]:
-        best, cut = [0.0], [0]
-        for end in range(1, len(name) + 1):
-            options = []
-            for begin in range(max(0, end - LONGEST), end):
-                word = name[begin:end]
-                price = self.cost.get(word, self.unknown + len(word) * math.log(10))
-                options.append((best[begin] + price, begin))
-            price, begin = min(options)
-            best.append(price)
-            cut.append(begin)
-        words, end = [], len(name)
-        while end:
-            words.append(name[cut[end] : end])
-            end = cut[end]
-        return tuple(reversed(words))
-
-    def tokens(self, host: str, path: str) -> list[str]:
-        """Host words and path words; numbers all count as one token, a path word is marked by a slash."""
-        out = [w for label in re.findall("[^\\W\\d_]+", host) for w in self.split(label)]
-        out += ["/" + w for part in re.findall("[^\\W\\d_]+", path.lower()) for w in self.split(part)]
-        return out + ["0"] * len(re.findall("[0-9]+", path))
-
-
-def word_counts(pages: DataFrame, html: str) -> dict[str, int]:
-    """Words of the visible text that make up 1/MODEL_WORDS of all occurrences, with their counts."""
+    best, cut = [0.0], [0]
+    for end in range(1, len(name) + 1):
+        options = []
+        for begin in range(max(0, end - LONGEST), end):
+            word = name[begin:end]
+            price = cost.get(word, unknown + len(word) * math.log(10))
+            options.append((best[begin] + price, begin))
+        price, begin = min(options)
+        best.append(price)
+        cut.append(begin)
+    words, end = [], len(name)
+    while end:
+        words.append(name[cut[end] : end])
+        end = cut[end]
+    return words[::-1]
+
+
+def names_in(host: str, path: str) -> list[str]:
+    """Runs of letters of host and path; numbers all count as one token, a path name is marked by a slash."""
+    out = re.findall("[^\\W\\d_]+", host) + ["/" + w for w in re.findall("[^\\W\\d_]+", path.lower())]
+    return out + ["0"] * len(re.findall("[0-9]+", path))
+
+
+def word_counts(pages: DataFrame, html: str) -> DataFrame:
+    """(word, n): all words of the visible text."""
     shown = F.regexp_replace(F.coalesce(F.col(html), F.lit("")), "(?s)<(script|style)\\b.*?</\\1>|<[^>]*>", " ")
     words = pages.select(F.explode(F.regexp_extract_all(F.lower(shown), F.lit("\\p{L}{2,24}"), F.lit(0))).alias("word"))
-    return _frequent(words.groupBy("word").agg(F.count("*").alias("n")), "n")
-
-
-def _frequent(counted: DataFrame, n: str) -> dict:
-    counted = durable(counted, "counts")
-    total = counted.agg(F.sum(n)).first()[0] or 0
-    rows = counted.where(F.col(n) * MODEL_WORDS >= F.lit(total)).collect()
-    return {r[0]: r[1] if len(r) == 2 else tuple(r)[1:] for r in rows}
-
-
-@dataclass(frozen=True)
-class NameModel:
-    """Log odds (unwanted to wanted) of tokens and of the classes."""
-
-    prior: float
-    weight: dict[str, float]
-
-    def odds(self, tokens: list[str]) -> float:
-        return self.prior + sum(self.weight.get(t, 0.0) for t in tokens)
-
+    return durable(words.groupBy("word").agg(F.count("*").alias("n")), "words")
+
+
+def split_runs(runs: DataFrame, words: DataFrame, seeds: tuple[str, ...] = SEEDS) -> DataFrame:
+    """Distinct ``run`` with the words it is made of (``split``). Seeds and joiners count as a tenth of the commonest word at least."""
+    given = sorted({*seeds, *JOINERS})
+    usual = words.agg(F.max("n")).first()[0] or 1
+    seen = {r["word"]: r["n"] for r in words.where(F.col("word").isin(given)).collect()}
+    prices = {w: max(seen.get(w, 0), usual // 10 + 1) for w in given}
+    others = words.where(~F.col("word").isin(given))
+    total = (others.agg(F.sum("n")).first()[0] or 0) + sum(prices.values())
+    prices = {w: -math.log(n / total) for w, n in prices.items()}
+
+    run = F.col("run")
+    some = F.transform(
+        F.sequence(F.lit(1), F.char_length(run) - 1),
+        lambda i: F.transform(F.sequence(F.lit(2), F.least(F.lit(LONGEST), F.char_length(run) - i + 1)), lambda k: F.substring(run, i, k)),
+    )
+    asked = runs.where(F.char_length(run) > 1).select("run", F.explode(F.array_distinct(F.flatten(some))).alias("word"))
+    asks = asked.groupBy("word").agg(F.count("*").alias("asks"))
+    answers = asks.join(others, "word", "left").where(F.col("n").isNotNull() | (F.col("asks") > CROWD))
+    known = skew_join(asked, answers, ["word"], "asks").where(F.col("n").isNotNull())
+    known = known.groupBy("run").agg(F.collect_list("word").alias("words"), F.collect_list(-F.log(F.col("n") / F.lit(float(total)))).alias("costs"))
 
-def fit_names(tokens: DataFrame, seeds: tuple[str, ...] = SEEDS, strength: float = 100.0) -> NameModel:
-    """Naive Bayes from a column ``tokens``. Either class is smoothed towards the tokens' overall share by
-    ``strength`` pseudo-tokens, so a token that says nothing has odds 0 however unequal the classes are."""
-    labelled = tokens.select("tokens", F.arrays_overlap("tokens", F.array(*map(F.lit, seeds))).alias("bad"))
-    docs = labelled.agg(F.count("*"), F.coalesce(F.sum(F.col("bad").cast("int")), F.lit(0))).first()
-    counted = labelled.select(F.explode("tokens").alias("token"), F.col("bad").cast("int").alias("bad"))
-    counted = counted.groupBy("token").agg(F.count("*").alias("n"), F.sum("bad").alias("bad"))
-    found = _frequent(counted, "n")
-    n, bad = sum(x[0] for x in found.values()), sum(x[1] for x in found.values())
-    weight = {}
-    for token, (seen, seen_bad) in found.items():
-        share = strength * seen / max(n, 1)
-        weight[token] = math.log((seen_bad + share) / (bad + strength)) - math.log((seen - seen_bad + share) / (n - bad + strength))
-    weight |= {s: max(weight.get(s, 0.0), 6.0) for s in seeds}
-    return NameModel(math.log((docs[1] + 1) / (docs[0] - docs[1] + 99)), weight)
-
-
-def _token_udf(shared):
     @F.arrow_udf("array<string>")
-    def tokens(host: pa.Array, path: pa.Array) -> pa.Array:
-        split = shared.value
-        return pa.array([split.tokens(h or "", p or "") for h, p in zip(host.to_pylist(), path.to_pylist(), strict=True)], pa.list_(pa.string()))
-
-    return tokens
-
+    def split(run: pa.Array, words: pa.Array, costs: pa.Array) -> pa.Array:
+        unknown = math.log(total) + math.log(10)
+        rows = zip(run.to_pylist(), words.to_pylist(), costs.to_pylist(), strict=True)
+        return pa.array([best_split(r, dict(zip(w or (), c or (), strict=True)) | prices, unknown) for r, w, c in rows], pa.list_(pa.string()))
 
-def _odds_udf(shared):
-    @F.arrow_udf("double")
-    def odds(tokens: pa.Array) -> pa.Array:
-        return pa.array([shared.value.odds(t or []) for t in tokens.to_pylist()], pa.float64())
+    return runs.join(known, "run", "left").select("run", split("run", "words", "costs").alias("split"))
 
-    return odds
 
+def url_tokens(urls: DataFrame, words: DataFrame, seeds: tuple[str, ...] = SEEDS) -> DataFrame:
+    """Distinct (host, path, n) with ``tokens``: the words of all its names."""
 
-class _LazySplitter:
-    """Pickles as counts; the splitter with its cache is made once in each worker."""
-
-    def __init__(self, counts: dict[str, int]):
-        self.counts, self.made = counts, None
+    @F.arrow_udf("array<string>")
+    def names(host: pa.Array, path: pa.Array) -> pa.Array:
+        return pa.array([names_in(*x) for x in zip(host.to_pylist(), path.to_pylist(), strict=True)], pa.list_(pa.string()))
+
+    urls = durable(urls.withColumn("names", names("host", "path")), "urls")
+    parts = urls.select("host", "path", "n", F.explode("names").alias("name"))
+    used = durable(parts.groupBy("name").agg(F.count("*").alias("uses")).withColumn("run", F.regexp_replace("name", "^/", "")), "names")
+    runs = split_runs(used.where("name <> '0'").select("run").distinct(), words, seeds)
+    marked = F.when(F.col("name").startswith("/"), F.transform("split", lambda w: F.concat(F.lit("/"), w))).otherwise(F.col("split"))
+    used = used.join(runs, "run", "left").select("name", "uses", F.when(F.col("name") == "0", F.array(F.lit("0"))).otherwise(marked).alias("split"))
+    found = skew_join(parts, used, ["name"], "uses").groupBy("host", "path", "n").agg(F.flatten(F.collect_list("split")).alias("tokens"))
+    nameless = urls.where(F.size("names") == 0).select("host", "path", "n", F.array().cast("array<string>").alias("tokens"))
+    return durable(found.unionByName(nameless), "tokens")
+
+
+def fit_names(tokens: DataFrame, seeds: tuple[str, ...] = SEEDS, strength: float = 100.0) -> tuple[float, DataFrame]:
+    """Naive Bayes from columns ``tokens`` and ``n`` (how often): the classes' log odds (unwanted to wanted) and
+    (token, uses, weight) with those of every token. Either class is smoothed towards the tokens' overall share by
+    ``strength`` pseudo-tokens, so a token that says nothing has odds 0 however unequal the classes are."""
+    labelled = tokens.select("tokens", "n", F.when(F.arrays_overlap("tokens", F.array(*map(F.lit, seeds))), F.col("n")).otherwise(0).alias("bad"))
+    docs = labelled.agg(F.coalesce(F.sum("n"), F.lit(0)), F.coalesce(F.sum("bad"), F.lit(0))).first()
+    counted = labelled.select(F.explode("tokens").alias("token"), "n", "bad")
+    counted = durable(counted.groupBy("token").agg(F.count("*").alias("uses"), F.sum("n").alias("seen"), F.sum("bad").alias("bad")), "tokens")
+    n, bad = counted.agg(F.coalesce(F.sum("seen"), F.lit(0)), F.coalesce(F.sum("bad"), F.lit(0))).first()
+    share = F.lit(strength) * F.col("seen") / F.lit(float(max(n, 1)))
+    weight = F.log((F.col("bad") + share) / F.lit(bad + strength)) - F.log((F.col("seen") - F.col("bad") + share) / F.lit(n - bad + strength))
+    weight = F.when(F.col("token").isin(*seeds), F.greatest(weight, F.lit(6.0))).otherwise(weight)
+    return math.log((docs[1] + 1) / (docs[0] - docs[1] + 99)), counted.select("token", "uses", weight.alias("weight"))
 
-    def __getstate__(self):
-        return {"counts": self.counts, "made": None}
 
-    def tokens(self, host: str, path: str) -> list[str]:
-        if self.made is None:
-            self.made = Splitter(self.counts)
-        return self.made.tokens(host, path)
+def url_odds(tokens: DataFrame, seeds: tuple[str, ...] = SEEDS) -> DataFrame:
+    """(host, path, n, odds) of what ``url_tokens`` returns; weights are summed in their own order, so that runs agree."""
+    prior, weights = fit_names(tokens, seeds)
+    each = skew_join(tokens.select("host", "path", F.explode("tokens").alias("token")), weights, ["token"], "uses")
+    sums = each.groupBy("host", "path").agg(F.aggregate(F.array_sort(F.collect_list("weight")), F.lit(0.0), lambda a, x: a + x).alias("sum"))
+    return tokens.join(sums, ["host", "path"], "left").select("host", "path", "n", (F.lit(prior) + F.coalesce("sum", F.lit(0.0))).alias("odds"))
 
 
 def url_filter(pages: DataFrame, url: str = "url", html: str = "html", rules=RULES, seeds: tuple[str, ...] = SEEDS) -> DataFrame:
     """``pages`` with host, path, rule, verdict and odds (log odds of being unwanted, by the model)."""
     ship(pages.sparkSession)
-    sc = pages.sparkSession.sparkContext
     p = hidden(pages, "cm_")
-    counts = word_counts(pages, html)
-    usual = max(counts.values(), default=1)
-    split = sc.broadcast(_LazySplitter({w: max(counts.get(w, 0), usual // 10 + 1) for w in (*seeds, *JOINERS)} | {w: n for w, n in counts.items() if w not in seeds and w not in JOINERS}))
     rows = pages.withColumns({f"{p}host": host_of(F.coalesce(F.col(url), F.lit(""))), f"{p}path": path_of(F.coalesce(F.col(url), F.lit("")))})
-    named = lambda df: df.withColumn(f"{p}tokens", _token_udf(split)(f"{p}host", f"{p}path"))
-    model = fit_names(named(rows.select(f"{p}host", f"{p}path")).select(F.col(f"{p}tokens").alias("tokens")), seeds)
-    rows = named(rows).withColumn(f"{p}odds", _odds_udf(sc.broadcast(model))(f"{p}tokens"))
+    urls = rows.groupBy(F.col(f"{p}host").alias("host"), F.col(f"{p}path").alias("path")).agg(F.count("*").alias("n"))
+    judged = url_odds(url_tokens(urls, word_counts(pages, html), seeds), seeds)
+    rows = skew_join(rows, judged.select(*[F.col(c).alias(p + c) for c in judged.columns]), [f"{p}host", f"{p}path"], f"{p}n")
     rule, verdict = best_rule(F.col(f"{p}host"), F.col(f"{p}path"), rules)
     out = replaced(
         rows,

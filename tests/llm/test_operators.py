@@ -2,6 +2,7 @@
 
 import collections
 import hashlib
+import math
 import random
 import re
 import zlib
@@ -311,6 +312,21 @@ def test_url_filter(spark):
     assert url_filter.url_filter(pages.limit(0)).count() == 0
 
 
+def test_url_filter_keeps_rare_words_and_tokens(spark):
+    usual, bad = ["site", "example", "org", "/en", "0"], [["viagra", "example", "org", "/en", "0"], ["zebra", "quilt", "viagra", "org"]]
+    urls = [f"http://site.example.org/en/{i}" for i in range(12_000)] + ["http://viagra.example.org/en/1", "http://zebraquilt.viagra.org/"]
+    pages = spark.createDataFrame([(i, u, "filler " * 60_000 + "zebra quilt en" if i == 0 else "") for i, u in enumerate(urls)], "page_id long, url string, html string")
+    seen = collections.Counter({t: 12_000 for t in usual}) + collections.Counter(t for ts in bad for t in ts)
+    seen_bad = collections.Counter(t for ts in bad for t in ts)
+    n, n_bad = seen.total(), seen_bad.total()
+    weight = {t: math.log((seen_bad[t] + 100 * c / n) / (n_bad + 100)) - math.log((c - seen_bad[t] + 100 * c / n) / (n - n_bad + 100)) for t, c in seen.items()}
+    weight["viagra"] = max(weight["viagra"], 6.0)
+    odds = {r["page_id"]: r["odds"] for r in url_filter.url_filter(pages).collect()}
+    assert len(odds) == len(urls)
+    for i, tokens in enumerate([usual] * 12_000 + bad):
+        assert abs(odds[i] - math.log(3 / (12_000 + 99)) - sum(weight[t] for t in tokens)) < 1e-6, (i, tokens)
+
+
 def labelled(spark, medium):
     return spark.read.parquet(f"{medium}/documents.parquet"), spark.read.parquet(f"{medium}/labels.parquet")
 
