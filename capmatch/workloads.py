@@ -5,7 +5,7 @@ from __future__ import annotations
 from collections.abc import Callable, Iterator, Mapping
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import graphs, oracle
@@ -293,7 +293,7 @@ def _queries() -> tuple[dict[str, Query], dict[str, str]]:
     )
     q["match_as_map"] = lambda s, d: matching("edge")(s, d).select(F.to_json(F.map_from_arrays(F.array(F.lit("a"), F.lit("b")), F.array("a", "b"))).alias("mapping"))
     sql["match_as_map"] = f"{oracle.match('lattice', REQUESTS['edge'].request)} SELECT '{{\"a\":' || a || ',\"b\":' || b || '}}' AS mapping FROM m"
-    q["match_star10_r100"] = lambda s, d: match.first_r(matching_rows(s, d), STAR10, "a", 100)
+    q["match_star10_r100"] = lambda s, d: match.first_r(star10_rows(Indexes(s, d, "lattice")), STAR10, "a", 100)
 
     # Updates.
     for density in (2, 5, 15, 25):
@@ -312,16 +312,14 @@ def _queries() -> tuple[dict[str, Query], dict[str, str]]:
 STAR10 = RequestGraph.of({c: 0.3 for c in "abcdefghijk"}, [("a", c) for c in "bcdefghijk"])
 
 
-def matching_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Mappings of the 10-star, as joins of two-edge fragments around the hub (lazy; take r of them)."""
+def star10_rows(indexes: Mapping[Shape, CellIndex]) -> Callable[[Column], DataFrame]:
+    """Mappings of the 10-star whose hub meets a condition, as joins of two-edge fragments around the hub (lazy; take r of them)."""
     from .operators import joins
     from .plans.decompose import request_fragments
 
     parts = [f for f in request_fragments(STAR10, SHAPES) if len(f.edges) == 2]
     pairs = [f for f in parts if f.name in {"ab_ac", "ad_ae", "af_ag", "ah_ai", "aj_ak"}]
-    ix = Indexes(spark, sf_dir, "lattice")
-    hub = F.pmod(F.xxhash64("a"), F.lit(16)) == 0  # any r answers will do, so hubs are tried by shares
-    return joins.execute(pairs, {f: search.candidates(ix[PATH2], STAR10, f).where(hub) for f in pairs})
+    return lambda hub: joins.execute(pairs, {f: search.candidates(indexes[PATH2], STAR10, f).where(hub) for f in pairs})
 
 
 def density_tradeoff(spark: SparkSession, sf_dir: str) -> DataFrame:

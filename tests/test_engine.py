@@ -105,6 +105,14 @@ def test_first_r(spark, small):
     assert match.first_r(w.matching("no_result")(spark, small), q, "a", 10).count() == 0
 
 
+def test_first_r_of_star10_looks_at_every_hub(spark):
+    hub = spark.range(1000).where(F.pmod(F.xxhash64("id"), F.lit(16)) == 5).first()["id"]
+    nodes = spark.createDataFrame([(i, 0.9) for i in (hub, *range(2000, 2010))], "id long, cpu double")
+    g = capacity_graph(nodes, spark.createDataFrame([(hub, i) for i in range(2000, 2010)], "src long, dst long"))
+    found = match.first_r(w.star10_rows({PATH2: cells.build(g, PATH2).stored()}), w.STAR10, "a", 100).collect()
+    assert len(found) == 100 and all(r["a"] == hub and set(r) == {hub, *range(2000, 2010)} for r in found)
+
+
 def test_distinct_times_automorphisms(spark, small):
     for name, aut in (("cycle4", 8), ("k4", 24), ("cycle5", 10)):
         assert w.matching(name)(spark, small).count() == aut * w.matching(name, distinct=True)(spark, small).count()
