@@ -65,7 +65,7 @@ def mix(
     ramp: Sequence[float] = (0.5, 0.0, -0.5),
     seed: int = 11,
 ) -> DataFrame:
-    """One row per document: its words taken and its position(s) in training, sorted by position.
+    """``docs``, one row for each of its rows, with words taken and position(s) in training, sorted by position.
 
     The weight of a source at time t in [0, 1] is proportional to ``1 + r (2t - 1)``
     with ``r`` from ``ramp`` (repeating like the weights; -1 < r < 1): negative ramps
@@ -74,14 +74,19 @@ def mix(
     that crosses the target is taken in part, so each source meets its target.
 
     Null texts have size 0 and take nothing; null sources form one source, last in
-    order; repeated rows are told apart by nothing and share a stream in any order.
+    order. Rows stand for themselves: null and repeated ids are kept, each row once, with
+    null ids placed by their text and equal ids ordered by it; equal rows are interchangeable.
+    An input column named like an output gives way to it.
     The window runs within one of SLICES slices of a source, never over a source.
     """
     if any(not -1 < r < 1 for r in ramp):
         raise ValueError("ramp must lie strictly between -1 and 1")
     p = hidden(docs, "cm_")
-    rows = docs.select(F.col(f"`{doc_id}`").alias(doc_id), F.col(f"`{source}`").alias("source"), size_in_words(F.col(f"`{text}`")).alias("size"))
-    rows = rows.withColumn(f"{p}key", F.xxhash64(F.lit(seed), F.col(doc_id)))
+    given = {c: f"{p}given_{k}" for k, c in enumerate(docs.columns)}
+    rows = docs.select(*[F.col(f"`{c}`").alias(v) for c, v in given.items()])
+    ident, body = F.col(given[doc_id]), F.col(given[text])
+    rows = rows.select("*", F.col(given[source]).alias("source"), size_in_words(body).alias("size"), F.xxhash64(F.lit(seed), body).alias(f"{p}body"))
+    rows = rows.withColumn(f"{p}key", F.when(ident.isNull(), F.col(f"{p}body")).otherwise(F.xxhash64(F.lit(seed), ident)))
     rows = rows.withColumn(f"{p}slice", F.pmod(F.col(f"{p}key"), F.lit(SLICES)).cast("int"))
     sliced = rows.groupBy("source", f"{p}slice").agg(F.sum("size").alias(f"{p}words"))
     before = W.partitionBy("source").orderBy(f"{p}slice")
@@ -100,7 +105,7 @@ def mix(
     starts = s_.join(t_, F.col("s.source").eqNullSafe(F.col("t.source"))).select(
         F.col("s.source").alias(f"{p}source"), F.col(f"s.{p}slice").alias(f"{p}s"), f"s.{p}offset", "t.source_size", "t.target", "t.ramp"
     )
-    within = W.partitionBy("source", f"{p}slice").orderBy(f"{p}key", doc_id)
+    within = W.partitionBy("source", f"{p}slice").orderBy(f"{p}key", ident, f"{p}body")
     rows = rows.withColumn(f"{p}in", F.sum("size").over(within.rowsBetween(W.unboundedPreceding, 0)) - F.col("size"))
     rows = rows.join(starts, F.col("source").eqNullSafe(F.col(f"{p}source")) & (F.col(f"{p}slice") == F.col(f"{p}s")))
     begin = F.col(f"{p}offset") + F.col(f"{p}in")
@@ -116,8 +121,11 @@ def mix(
 
     rows = rows.withColumn("positions", F.transform(f"{p}at", moment)).withColumn("taken", taken)
     out = rows.withColumn("position", F.get("positions", F.lit(0)))
-    out = out.select(doc_id, "source", "size", "source_size", "target", "taken", "position", "positions")
-    return out.orderBy(F.col("position").asc_nulls_last(), F.col(doc_id))
+    made = ["size", "source_size", "target", "taken", "position", "positions"]
+    keep = [F.col(v).alias(c) for c, v in given.items() if c.lower() not in {"source", *made} or c == source]
+    if source.lower() != "source":
+        keep.append(F.col("source"))
+    return out.orderBy(F.col("position").asc_nulls_last(), ident).select(*keep, *made)
 
 
 def ordered_documents(docs: DataFrame, mixed: DataFrame, doc_id: str = "doc_id") -> DataFrame:

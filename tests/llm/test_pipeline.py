@@ -39,3 +39,11 @@ def test_stages(spark, small, tmp_path):
         if name == "mixing":
             assert all(r["taken"] > 0 for r in docs.collect()) and set(after) <= set(before)
     assert corpus_pipeline.run(spark, small).count() == docs.count()
+
+
+def test_mixing_keeps_null_and_repeated_ids(spark, small):
+    rows = [(None, "a b c", "en", "s", 5), (None, "d e", "en", "s", 3), (1, "f g", "en", "s", 3), (1, "f g", "en", "s", 3), (1, "h", "en", None, 1), (2, "i j", "en", None, 3)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long")
+    out = corpus_pipeline.mix_sources(spark, docs, small).collect()
+    assert collections.Counter(tuple(r)[:5] for r in out) == collections.Counter(rows)
+    assert all(r["size"] == len(r["text"].split()) for r in out)
