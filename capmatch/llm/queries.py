@@ -38,7 +38,7 @@ def op5_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op6_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = mixing.mix(table(spark, sf_dir, "documents").select("doc_id", "text", "source"))
-    return out.select("doc_id", "size", "source_size", "target", "taken", "source", "position")
+    return out.select("doc_id", "size", "source_size", "target", "taken", "source", "position", "positions")
 
 
 def op7_pii(spark: SparkSession, sf_dir: str) -> DataFrame:

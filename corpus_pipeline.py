@@ -36,10 +36,10 @@ def without_benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The documents that the mix takes, in training order, with size, target, words taken and position.
-    Null and repeated ids are kept, each row once."""
+    """The documents that the mix takes, in training order, with size, target, words taken, position of the
+    first copy and ``positions`` of all copies. Null and repeated ids are kept, each row once."""
     mixed = mixing.mix(docs).where("taken > 0")
-    return mixed.select(*docs.columns, "size", "source_size", "target", "taken", "position")
+    return mixed.select(*docs.columns, "size", "source_size", "target", "taken", "position", "positions")
 
 
 def _recounted(rows: DataFrame, columns: list[str]) -> DataFrame:

@@ -4,7 +4,7 @@ import collections
 import re
 
 import corpus_pipeline
-from capmatch.llm import quality_rules
+from capmatch.llm import quality_rules, queries
 from test_operators import jaccard_truth, line_truth
 
 
@@ -47,3 +47,11 @@ def test_mixing_keeps_null_and_repeated_ids(spark, small):
     out = corpus_pipeline.mix_sources(spark, docs, small).collect()
     assert collections.Counter(tuple(r)[:5] for r in out) == collections.Counter(rows)
     assert all(r["size"] == len(r["text"].split()) for r in out)
+
+
+def test_every_copy_has_a_position(spark, small):
+    docs = spark.read.parquet(f"{small}/documents.parquet")
+    for out in (corpus_pipeline.mix_sources(spark, docs, small), queries.op6_mixing(spark, small)):
+        rows = out.where("taken > 0").collect()
+        assert any(r["taken"] > r["size"] for r in rows)
+        assert all(len(r["positions"]) == -(-r["taken"] // r["size"]) and r["positions"][0] == r["position"] for r in rows)
