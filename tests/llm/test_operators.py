@@ -58,7 +58,9 @@ def line_truth(rows, least=40, docs=5):
     out = []
     for i, t, *_ in rows:
         lines = (t or "").split("\n")
-        kept = [x for x in lines if (k := lower(x.strip(BLANK))) not in holders or len(holders[k]) < docs or max(holders[k]) == i]
+        ids = {k: {x for x in own if x is not None} for k, own in holders.items()}
+        n = {k: len(ids[k]) + sum(x is None for x in own) for k, own in holders.items()}
+        kept = [x for x in lines if (k := lower(x.strip(BLANK))) not in holders or n[k] < docs or max(ids[k], default=None) == i]
         out.append((i, len(lines), len(lines) - len(kept), "\n".join(kept)))
     return sorted(out, key=str)
 
@@ -70,6 +72,15 @@ def test_line_dedup(spark, extra):
     assert "source" in out.columns and not [c for c in out.columns if c.startswith("cm_") and c != "cm_id"]
 
 
+def test_line_dedup_counts_documents_not_rows(spark):
+    other = "Another line that is long enough to be counted, five documents hold it"
+    rows = [(1, LONG_LINE, "s")] * 5 + [(2, f"{LONG_LINE}\nb", "s")]
+    rows += [(k // 2, f"{other}\n{k}", "s") for k in range(8)] + [(None, other, "s"), (None, f"{other}\nx", "s"), (9, None, "s")]
+    for case in (rows, [(None, LONG_LINE, "s")] * 6, [(k, f"{LONG_LINE}\n{LONG_LINE}", "s") for k in (3, 3, 4, 5, 6, 7, 7)]):
+        out = line_dedup.line_dedup(table(spark, case)).select("doc_id", "n_lines", "n_dropped", "text").collect()
+        assert sorted(map(tuple, out), key=str) == line_truth(case)
+
+
 def test_line_dedup_empty(spark):
     assert line_dedup.line_dedup(table(spark, [])).count() == 0
 
