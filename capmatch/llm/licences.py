@@ -1,6 +1,6 @@
 """Licence scans (DataFrame functions only).
 
-Lines, paragraphs and whole texts are normalised to words and compared with licence
+Lines, paragraphs, sentences and whole texts are normalised to words and compared with licence
 templates by Dice's coefficient over distinct word bigrams. For a threshold t,
 2|A n B| / (|A| + |B|) >= t implies t/(2-t) <= |A|/|B| <= (2-t)/t, so a template is
 looked at only within these size bounds. The templates are a constant of a few
@@ -21,7 +21,14 @@ from pyspark.sql import functions as F
 
 from .common import ascii_lower, hidden, replaced
 
-# Short public licence notices and the operative text of short permissive licences.
+# Public licence notices, and the text of short permissive licences without names and years.
+_WARRANTY = 'THE SOFTWARE IS PROVIDED "AS IS", WITHOUT WARRANTY OF ANY KIND, EXPRESS OR IMPLIED, INCLUDING BUT NOT LIMITED TO THE WARRANTIES OF MERCHANTABILITY, FITNESS FOR A PARTICULAR PURPOSE AND NONINFRINGEMENT. IN NO EVENT SHALL THE AUTHORS OR COPYRIGHT HOLDERS BE LIABLE FOR ANY CLAIM, DAMAGES OR OTHER LIABILITY, WHETHER IN AN ACTION OF CONTRACT, TORT OR OTHERWISE, ARISING FROM, OUT OF OR IN CONNECTION WITH THE SOFTWARE OR THE USE OR OTHER DEALINGS IN THE SOFTWARE.'
+_MIT = 'Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the "Software"), to deal in the Software without restriction, including without limitation the rights to use, copy, modify, merge, publish, distribute, sublicense, and/or sell copies of the Software, and to permit persons to whom the Software is furnished to do so, subject to the following conditions:'
+_BSD = "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met: 1. Redistributions of source code must retain the above copyright notice, this list of conditions and the following disclaimer. 2. Redistributions in binary form must reproduce the above copyright notice, this list of conditions and the following disclaimer in the documentation and/or other materials provided with the distribution."
+_BSD_THIRD = "3. Neither the name of the copyright holder nor the names of its contributors may be used to endorse or promote products derived from this software without specific prior written permission."
+_BSD_END = 'THIS SOFTWARE IS PROVIDED BY THE COPYRIGHT HOLDERS AND CONTRIBUTORS "AS IS" AND ANY EXPRESS OR IMPLIED WARRANTIES, INCLUDING, BUT NOT LIMITED TO, THE IMPLIED WARRANTIES OF MERCHANTABILITY AND FITNESS FOR A PARTICULAR PURPOSE ARE DISCLAIMED. IN NO EVENT SHALL THE COPYRIGHT HOLDER OR CONTRIBUTORS BE LIABLE FOR ANY DIRECT, INDIRECT, INCIDENTAL, SPECIAL, EXEMPLARY, OR CONSEQUENTIAL DAMAGES (INCLUDING, BUT NOT LIMITED TO, PROCUREMENT OF SUBSTITUTE GOODS OR SERVICES; LOSS OF USE, DATA, OR PROFITS; OR BUSINESS INTERRUPTION) HOWEVER CAUSED AND ON ANY THEORY OF LIABILITY, WHETHER IN CONTRACT, STRICT LIABILITY, OR TORT (INCLUDING NEGLIGENCE OR OTHERWISE) ARISING IN ANY WAY OUT OF THE USE OF THIS SOFTWARE, EVEN IF ADVISED OF THE POSSIBILITY OF SUCH DAMAGE.'
+_ISC = "Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted"
+_ISC_END = 'THE SOFTWARE IS PROVIDED "AS IS" AND THE AUTHOR DISCLAIMS ALL WARRANTIES WITH REGARD TO THIS SOFTWARE INCLUDING ALL IMPLIED WARRANTIES OF MERCHANTABILITY AND FITNESS. IN NO EVENT SHALL THE AUTHOR BE LIABLE FOR ANY SPECIAL, DIRECT, INDIRECT, OR CONSEQUENTIAL DAMAGES OR ANY DAMAGES WHATSOEVER RESULTING FROM LOSS OF USE, DATA OR PROFITS, WHETHER IN AN ACTION OF CONTRACT, NEGLIGENCE OR OTHER TORTIOUS ACTION, ARISING OUT OF OR IN CONNECTION WITH THE USE OR PERFORMANCE OF THIS SOFTWARE.'
 TEMPLATES = {
     "apache-2.0": "Licensed under the Apache License, Version 2.0.",
     "apache-2.0-header": 'Licensed under the Apache License, Version 2.0 (the "License"); you may not use this file except in compliance with the License. You may obtain a copy of the License at http://www.apache.org/licenses/LICENSE-2.0 Unless required by applicable law or agreed to in writing, software distributed under the License is distributed on an "AS IS" BASIS, WITHOUT WARRANTIES OR CONDITIONS OF ANY KIND, either express or implied. See the License for the specific language governing permissions and limitations under the License.',
@@ -36,16 +43,26 @@ TEMPLATES = {
     "gpl-2.0": "This work is licensed under the GNU General Public License, version 2.",
     "gpl-3.0": "This work is licensed under the GNU General Public License, version 3.",
     "gpl-3.0-header": "This program is free software: you can redistribute it and/or modify it under the terms of the GNU General Public License as published by the Free Software Foundation, either version 3 of the License, or (at your option) any later version.",
-    "isc": "Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted, provided that the above copyright notice and this permission notice appear in all copies.",
+    "isc": f"{_ISC}, provided that the above copyright notice and this permission notice appear in all copies.",
+    "isc-text": f"{_ISC}, provided that the above copyright notice and this permission notice appear in all copies. {_ISC_END}",
+    "0bsd-text": f"{_ISC}. {_ISC_END}",
+    "bsd-2-clause-text": f"{_BSD} {_BSD_END}",
+    "bsd-3-clause-text": f"{_BSD} {_BSD_THIRD} {_BSD_END}",
+    "mit-text": f"{_MIT} The above copyright notice and this permission notice shall be included in all copies or substantial portions of the Software. {_WARRANTY}",
+    "zlib-text": "This software is provided 'as-is', without any express or implied warranty. In no event will the authors be held liable for any damages arising from the use of this software. Permission is granted to anyone to use this software for any purpose, including commercial applications, and to alter it and redistribute it freely, subject to the following restrictions: 1. The origin of this software must not be misrepresented; you must not claim that you wrote the original software. If you use this software in a product, an acknowledgment in the product documentation would be appreciated but is not required. 2. Altered source versions must be plainly marked as such, and must not be misrepresented as being the original software. 3. This notice may not be removed or altered from any source distribution.",
     "lgpl-3.0": "This work is licensed under the GNU Lesser General Public License, version 3.",
     "mit": "Released under the MIT License.",
-    "mit-grant": 'Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the "Software"), to deal in the Software without restriction, including without limitation the rights to use, copy, modify, merge, publish, distribute, sublicense, and/or sell copies of the Software, and to permit persons to whom the Software is furnished to do so, subject to the following conditions:',
+    "mit-grant": _MIT,
     "mpl-2.0": "This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0. If a copy of the MPL was not distributed with this file, You can obtain one at http://mozilla.org/MPL/2.0/.",
     "unlicense": "This is free and unencumbered software released into the public domain.",
     "all-rights-reserved": "All rights reserved.",
 }
 
 
+#: A full stop (or its like) and the blanks after it.
+SENTENCE_END = "[.!?;][\\x20\\t\\r\\n]+"
+
+
 def template_bigrams(text: str) -> list[str]:
     """Distinct bigrams of a template, normalised like the texts; a single word stands for itself."""
     words = re.sub("[^0-9a-z\x80-\U0010ffff]+", " ", text.translate({c: c + 32 for c in range(65, 91)})).strip(" ").split(" ")
@@ -89,26 +106,29 @@ BEST = "struct<dice:double,name:string,unit:int>"
 
 
 def license_scan(docs: DataFrame, text: str = "text", threshold: float = 0.8, templates: dict[str, str] = TEMPLATES) -> DataFrame:
-    """``docs`` with ``license``, ``dice``, ``license_unit`` (number of the line, then paragraph, then the whole
-    text, in which it was found), ``n_licenses`` (distinct templates that reach the threshold)."""
+    """``docs`` with ``license``, ``dice``, ``license_unit`` (number of the line, then paragraph, then sentence, then
+    the whole text, in which it was found), ``n_licenses`` (distinct templates that reach the threshold)."""
     p = hidden(docs, "cm_")
     parts = {name: template_bigrams(body) for name, body in sorted(templates.items())}
     bounds = {name: size_bounds(len(b), threshold) for name, b in parts.items()}
     anchors = sorted({w for b in parts.values() for w in anchor_words(b, threshold)})
     low, high = min(a for a, _ in bounds.values()), max(b for _, b in bounds.values())
     body = F.coalesce(F.col(f"`{text}`"), F.lit(""))
-    # Lines, blank-line paragraphs of several lines and the whole text; a unit of n words has n - 1 bigrams at most.
+    # Lines, blank-line paragraphs of several lines, sentences and the whole text. A unit of n words has n - 1 bigrams
+    # at most; a single word stands for itself.
     paragraphs = F.filter(F.split(body, "\\n[\\x20\\t\\r]*\\n", -1), lambda x: x.contains("\n"))
+    sentences = F.split(body, SENTENCE_END, -1)
+    sentences = F.when(F.size(sentences) > 1, sentences).otherwise(F.array().cast("array<string>"))
     whole = F.when(body.contains("\n"), F.array(body)).otherwise(F.array().cast("array<string>"))
-    units = F.concat(F.split(body, "\n", -1), paragraphs, whole)
-    # Words of a unit cannot fit into fewer characters than this; longer units need their words counted.
+    units = F.concat(F.split(body, "\n", -1), paragraphs, sentences, whole)
+    # So many words need so many characters; of longer units the words are counted.
     roomy = F.filter(
         F.transform(units, lambda x, i: F.struct(i.alias("unit"), x.alias("body"))),
-        lambda x: F.char_length(x["body"]) >= 2 * low,
+        lambda x: F.char_length(x["body"]) >= (1 if low <= 1 else 2 * low + 1),
     )
     wordy = F.transform(roomy, lambda x: F.struct(x["unit"].alias("unit"), F.split(normalised(x["body"]), " ").alias("words")))
     anchored = lambda words: F.arrays_overlap(words, F.array(*map(F.lit, anchors)))
-    sized = F.filter(wordy, lambda x: (F.size(x["words"]) > low) & anchored(x["words"]))
+    sized = F.filter(wordy, lambda x: (F.size(x["words"]) > (0 if low <= 1 else low)) & anchored(x["words"]))
     grams = F.transform(sized, lambda x: F.struct(x["unit"].alias("unit"), bigrams(x["words"]).alias("grams")))
     near = F.filter(grams, lambda x: F.size(x["grams"]).between(low, high))
 

@@ -161,12 +161,13 @@ def test_license_scan(spark):
     lines = ["Released under the MIT License.", "released UNDER the mit license", "Released under the MIT License by me", "Licensed under the Apache License, Version 2.0.", "This work is licensed under the GNU General Public License, version 3.", "Copyright 2020. All rights reserved.", "nothing here at all"]
     grant = licences.TEMPLATES["mit-grant"]
     wrapped = "\n".join(grant[i : i + 60] for i in range(0, len(grant), 60))
-    texts = [None, "", BASE, f"{BASE}\n{lines[1]}\n{BASE}", wrapped, f"intro\n\n{grant[:200]}\n{grant[200:]}\n\nend", " ".join(["license"] * 5000), *lines, *lines[:2]]
+    lines += ["Copyright 2020 Foo. All rights reserved.", "Well. Released under the MIT\nLicense. So it is; yes."]
+    texts = [None, "", licences.TEMPLATES["mit-text"], licences.TEMPLATES["bsd-3-clause-text"], BASE, f"{BASE}\n{lines[1]}\n{BASE}", wrapped, f"intro\n\n{grant[:200]}\n{grant[200:]}\n\nend", " ".join(["license"] * 5000), *lines, *lines[:2]]
     out = {r["doc_id"]: r for r in licences.license_scan(table(spark, [(i, t, "s") for i, t in enumerate(texts)], True)).collect()}
     templates = {k: licences.template_bigrams(v) for k, v in licences.TEMPLATES.items()}
     for i, t in enumerate(texts):
         t = t or ""
-        units = t.split("\n") + [p for p in re.split(r"\n[\x20\t\r]*\n", t) if "\n" in p] + ([t] if "\n" in t else [])
+        units = t.split("\n") + [p for p in re.split(r"\n[\x20\t\r]*\n", t) if "\n" in p] + (re.split(licences.SENTENCE_END, t) if re.search(licences.SENTENCE_END, t) else []) + ([t] if "\n" in t else [])
         best = max(((dice(licences.template_bigrams(u), b), [-ord(c) for c in k], k) for u in units for k, b in templates.items()), default=(0, [], None))
         if best[0] >= 0.8:
             assert abs(out[i]["dice"] - best[0]) < 1e-9, (i, t[:60], best)
@@ -175,6 +176,8 @@ def test_license_scan(spark):
         else:
             assert out[i]["license"] is None and out[i]["dice"] == 0.0
     assert licences.license_scan(table(spark, [])).count() == 0
+    short = licences.license_scan(table(spark, [(1, "unlicense", "s"), (2, "so\nUnlicense!", "s"), (3, "x", "s"), (4, "x y", "s")]), templates={"one": "Unlicense", "x": "x"})
+    assert sorted((r["doc_id"], r["license"], r["dice"]) for r in short.collect()) == [(1, "one", 1.0), (2, "one", 1.0), (3, "x", 1.0), (4, None, 0.0)]
 
 
 def test_quality_rule_measures(spark):
