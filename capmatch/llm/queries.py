@@ -49,7 +49,7 @@ def op7_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op8_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
-    return decontaminate.measure_hits(decontaminate.benchmark_hits(docs, table(spark, sf_dir, "benchmark"))).drop("text")
+    return decontaminate.contamination(docs, table(spark, sf_dir, "benchmark")).drop("text")
 
 
 def op9_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -241,8 +241,10 @@ def test_decontamination(spark):
     sizes = set(map(len, windows))
     bench = spark.createDataFrame(items, "item_id long, text string")
     docs = table(spark, [(i, t, "s") for i, t in enumerate(texts)], True)
+    docs = docs.withColumn("hits", F.lit("mine"))
     for block in (decontaminate.BLOCK_WORDS, 40):
-        out = {r["doc_id"]: r for r in decontaminate.measure_hits(decontaminate.benchmark_hits(docs, bench, block_words=block)).collect()}
+        out = {r["doc_id"]: r for r in decontaminate.contamination(docs, bench, block_words=block).collect()}
+        assert {r["hits"] for r in out.values()} == {"mine"}
         for i, t in enumerate(texts):
             x, hit, found = words(t), set(), set()
             for n in sizes:
@@ -253,6 +255,11 @@ def test_decontamination(spark):
             r = out[i]
             assert (r["n_words"], r["n_hit"], r["n_items"], r["items_sha256"], r["contaminated"]) == (len(x), len(hit), len(found), digest(",".join(sorted(map(str, found)))), bool(hit))
     assert decontaminate.measure_hits(decontaminate.benchmark_hits(docs, bench.limit(0))).where("contaminated").count() == 0
+    long_item = [(1, " ".join(f"a{i % 977}b{i % 13}" for i in range(5000)))]
+    runs = [long_item[0][1].split()[k : k + n] for k, n in ((0, 10), (95, 30), (4990, 10), (170, 9), (185, 25))]
+    giant = table(spark, [(k, "x " + " ".join(x) + " y", "s") for k, x in enumerate(runs)])
+    giant = decontaminate.contamination(giant, spark.createDataFrame(long_item, "item_id long, text string"), block_words=100)
+    assert sorted((r["doc_id"], r["n_hit"], r["n_items"]) for r in giant.collect()) == [(0, 10, 1), (1, 30, 1), (2, 10, 1), (3, 0, 0), (4, 25, 1)]
     clean = decontaminate.decontaminate(table(spark, [(1, "Keep this text. x alpha, beta! And this one too, all of it.", "s"), (2, "alpha beta", "s")]), bench)
     assert [tuple(r) for r in clean.collect()] == [(1, "Keep this text. x ! And this one too, all of it.", "s")]
 
