@@ -15,7 +15,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import BLANKS, hidden
+from .common import BLANKS, durable, hidden
 
 #: Slices of a source's stream; a slice holds 1/8192 of a source, however large it is.
 SLICES = 8192
@@ -27,31 +27,41 @@ def size_in_words(text: Column) -> Column:
     return F.char_length(F.regexp_replace(text, f"[^{BLANKS}]++[{BLANKS}]*+", "x")).cast("long")
 
 
+def ranked_sources(sizes: DataFrame) -> DataFrame:
+    """Adds ``rank``, the place by code point from 0, null last: sources are dealt by range, numbered in each
+    range, and only the ranges' counts reach the driver."""
+    placed = sizes.repartitionByRange(F.col("source").isNull(), F.col("source")).withColumn("range", F.spark_partition_id())
+    placed = durable(placed, "sources")
+    before, rows = 0, []
+    for r in placed.groupBy("range").count().orderBy("range").collect():
+        rows.append((r["range"], before))
+        before += r["count"]
+    starts = placed.sparkSession.createDataFrame(rows, "range int, before long")
+    inside = F.row_number().over(W.partitionBy("range").orderBy(F.col("source").isNull(), "source"))
+    return placed.join(F.broadcast(starts), "range").withColumn("rank", F.col("before") + inside - 1).drop("range", "before")
+
+
 def source_targets(sizes: DataFrame, weights: Sequence[float], share: float, most: float) -> DataFrame:
-    """Targets per source from ``(source, source_size)``.
+    """(source, source_size, rank, target) from ``(source, source_size)``.
 
     ``share`` times all sizes is split by weight; what exceeds ``most`` times a
     source's size goes to the others by weight until none is above. That fixed point
-    is a water level: sources sorted by size/weight are filled from the front, and the
-    rest gets level times weight. One row per source; windows over sources only.
+    is a water level: each round fills the sources that lie below it and raises it by
+    what they leave, two sums over the sources a round.
     """
-    order = W.orderBy(F.col("source").isNull(), "source")
-    weight = F.element_at(F.array(*[F.lit(float(w)) for w in weights]), ((F.row_number().over(order) - 1) % len(weights) + 1).cast("int"))
-    rows = sizes.withColumn("weight", weight).withColumn("limit", F.col("source_size") * most)
-    by_need = W.orderBy(F.col("limit") / F.col("weight"), F.col("source").isNull(), "source").rowsBetween(W.unboundedPreceding, -1)
-    everything = W.partitionBy()
-    rows = rows.withColumns(
-        {
-            "before": F.coalesce(F.sum("limit").over(by_need), F.lit(0.0)),
-            "lighter": F.coalesce(F.sum("weight").over(by_need), F.lit(0.0)),
-            "budget": F.sum("source_size").over(everything) * share,
-            "weights": F.sum("weight").over(everything),
-        }
-    )
-    level = (F.col("budget") - F.col("before")) / (F.col("weights") - F.col("lighter"))
-    rows = rows.withColumn("level", F.when(F.col("limit") > level * F.col("weight"), level))
-    rows = rows.withColumn("level", F.max("level").over(everything))  # of the first that isn't filled; later ones count filled limits and lie lower
-    return rows.select("source", "source_size", "weight", F.coalesce(F.least("limit", F.col("level") * F.col("weight")), F.col("limit")).alias("target"))
+    weight = F.element_at(F.array(*[F.lit(float(w)) for w in weights]), (F.col("rank") % len(weights) + 1).cast("int"))
+    rows = durable(ranked_sources(sizes).withColumn("weight", weight).withColumn("limit", F.col("source_size") * F.lit(float(most))), "targets")
+    whole, every = rows.agg(F.coalesce(F.sum("source_size"), F.lit(0)), F.coalesce(F.sum("weight"), F.lit(0.0))).first()
+    filled, light, level = 0.0, 0.0, 0.0
+    while every > light:
+        level = (share * whole - filled) / (every - light)
+        below = rows.where(F.col("limit") <= F.lit(level) * F.col("weight"))
+        now = below.agg(F.coalesce(F.sum("limit"), F.lit(0.0)), F.coalesce(F.sum("weight"), F.lit(0.0))).first()
+        if now[1] <= light:
+            break
+        filled, light = now
+    target = F.least("limit", F.lit(level) * F.col("weight")) if every > light else F.col("limit")
+    return rows.select("source", "source_size", "rank", target.alias("target"))
 
 
 def mix(
@@ -88,18 +98,11 @@ def mix(
     rows = rows.select("*", F.col(given[source]).alias("source"), size_in_words(body).alias("size"), F.xxhash64(F.lit(seed), body).alias(f"{p}body"))
     rows = rows.withColumn(f"{p}key", F.when(ident.isNull(), F.col(f"{p}body")).otherwise(F.xxhash64(F.lit(seed), ident)))
     rows = rows.withColumn(f"{p}slice", F.pmod(F.col(f"{p}key"), F.lit(SLICES)).cast("int"))
-    sliced = rows.groupBy("source", f"{p}slice").agg(F.sum("size").alias(f"{p}words"))
-    before = W.partitionBy("source").orderBy(f"{p}slice")
-    sliced = sliced.withColumns(
-        {
-            f"{p}offset": F.coalesce(F.sum(f"{p}words").over(before.rowsBetween(W.unboundedPreceding, -1)), F.lit(0)),
-            f"{p}all": F.sum(f"{p}words").over(W.partitionBy("source")),
-        }
-    )
-    sizes = sliced.groupBy("source").agg(F.first(f"{p}all").alias("source_size"))
-    targets = source_targets(sizes, weights, share, most)
-    rank = F.row_number().over(W.orderBy(F.col("source").isNull(), "source")) - 1
-    tilt = F.element_at(F.array(*[F.lit(float(r)) for r in ramp]), (rank % len(ramp) + 1).cast("int"))
+    sliced = durable(rows.groupBy("source", f"{p}slice").agg(F.sum("size").alias(f"{p}words")), "slices")
+    before = W.partitionBy("source").orderBy(f"{p}slice").rowsBetween(W.unboundedPreceding, -1)
+    targets = source_targets(sliced.groupBy("source").agg(F.sum(f"{p}words").alias("source_size")), weights, share, most)
+    sliced = sliced.withColumn(f"{p}offset", F.coalesce(F.sum(f"{p}words").over(before), F.lit(0)))
+    tilt = F.element_at(F.array(*[F.lit(float(r)) for r in ramp]), (F.col("rank") % len(ramp) + 1).cast("int"))
     targets = targets.withColumn("ramp", tilt)
     t_, s_ = targets.alias("t"), sliced.alias("s")
     starts = s_.join(t_, F.col("s.source").eqNullSafe(F.col("t.source"))).select(
@@ -126,9 +129,3 @@ def mix(
     if source.lower() != "source":
         keep.append(F.col("source"))
     return out.orderBy(F.col("position").asc_nulls_last(), ident).select(*keep, *made)
-
-
-def ordered_documents(docs: DataFrame, mixed: DataFrame, doc_id: str = "doc_id") -> DataFrame:
-    """The documents that the mix takes, with ``taken`` and ``position``; ids must be unique."""
-    plan = mixed.select(F.col(doc_id).alias("cm_mix_id"), "size", "source_size", "target", "taken", "position")
-    return docs.join(plan, F.col(f"`{doc_id}`").eqNullSafe(F.col("cm_mix_id"))).drop("cm_mix_id")

@@ -105,7 +105,7 @@ def mix_truth(rows):
 
 
 def test_mixing(spark):
-    rows = [r for r in hostile() if r[0] != 52] + [(52, "dup " * 9, "a")]
+    rows = [r for r in hostile() if r[0] != 52] + [(52, "dup " * 9, "a")] + [(200 + i, "w " * (3**i), f"src{i}") for i in range(8)]
     total, target, _ = mix_truth(rows)
     out = mixing.mix(table(spark, rows, True)).collect()
     taken = collections.Counter()
@@ -118,6 +118,9 @@ def test_mixing(spark):
     at = [r["position"] for r in out if r["position"] is not None]
     assert at == sorted(at) and all(0 <= x < 1 for x in at)
     assert [tuple(r) for r in mixing.mix(table(spark, rows)).collect()] == [tuple(r) for r in mixing.mix(table(spark, rows)).collect()]
+    again = rows + [(52, "other " * k, "a") for k in (3, 9, 9, 4)] + [(None, "no id", "a"), (None, "no id", "a"), (None, "nor this one", None)]
+    first, second = (sorted(map(tuple, mixing.mix(table(spark, again).repartition(n)).collect()), key=str) for n in (2, 7))
+    assert first == second and len(first) == len(again)
     assert mixing.mix(table(spark, [])).count() == 0
     assert [r["taken"] for r in mixing.mix(table(spark, [(1, None, None)])).collect()] == [0]
 
