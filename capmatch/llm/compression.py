@@ -3,18 +3,17 @@
 Two zstandard dictionaries are built from good and from bad labelled text. Every text
 is cut into short blocks (all of it), each block is compressed against either
 dictionary, and the difference of the summed sizes, divided by their sum, says which
-class the text resembles. A logistic curve fitted on labelled rows makes it a
-probability.
+class the text resembles. A logistic curve of this one number, fitted on labelled rows
+that the dictionaries haven't seen, makes it a probability.
 
-Defined cases: a null or empty text scores by the calibrated prior; labels that repeat
-a document count once each; with no labelled rows of a class every score is the share
+Defined cases: a null or empty text has no size to compare and scores the share of
+label 1 among the rows of the curve; labels that repeat a document count once each; with no labelled rows of a class every score is the share
 of label 1 (0.5 if there is none); repeated rows score alike; other columns pass
 through unless an output has their name.
 """
 
 from __future__ import annotations
 
-import math
 from dataclasses import dataclass, field
 
 import numpy as np
@@ -24,13 +23,15 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..shipping import ship
-from .common import hidden, replaced
+from .common import hidden, pieces, replaced
 
-#: Bytes compressed at a time: short enough that a text cannot become its own dictionary.
-BLOCK = 1024
+#: Bytes compressed at a time: short, so that a text's repeats of itself don't outweigh the dictionaries.
+BLOCK = 128
 #: Bounds of the labelled sample: blocks per class for the dictionary, rows for the calibration, bytes of a dictionary.
-DICTIONARY_BLOCKS, CALIBRATION_ROWS, DICTIONARY_BYTES = 3000, 12_000, 65_536
+DICTIONARY_BLOCKS, CALIBRATION_ROWS, DICTIONARY_BYTES = 20_000, 12_000, 16_384
 LEVEL = 3
+#: Differences are a few hundredths; scaled so that the ridge of the fit is mild.
+SCALE = 20.0
 
 
 def blocks(text: bytes, size: int = BLOCK) -> list[bytes]:
@@ -49,55 +50,49 @@ def build_dictionary(samples: list[bytes]) -> bytes:
 
 @dataclass
 class CompressionModel:
+    """``curve``: intercept and slope over the scaled difference; ``share``: of label 1."""
+
     good: bytes
     bad: bytes
-    curve: tuple[float, ...] = (0.0, 0.0, 0.0, 0.0)
+    curve: tuple[float, float] = (0.0, 0.0)
+    share: float = 0.5
     _made: tuple | None = field(default=None, repr=False)
 
     def __getstate__(self):
         return self.__dict__ | {"_made": None}
 
-    def signals(self, text: bytes | None) -> tuple[float, float, float]:
-        """(normalised difference, how well the text compresses by itself, log length)."""
-        text = text or b""
+    def difference(self, text: bytes | None) -> float | None:
+        """(size against bad - size against good) / their sum; None for an empty text."""
         if not text:
-            return 0.0, 0.0, 0.0
+            return None
         if self._made is None:
-            made = [zstandard.ZstdCompressor(LEVEL, dict_data=zstandard.ZstdCompressionDict(d), write_content_size=False, write_checksum=False, write_dict_id=False) if d else zstandard.ZstdCompressor(LEVEL) for d in (self.good, self.bad)]
-            self._made = (*made, zstandard.ZstdCompressor(LEVEL, write_content_size=False))
-        good, bad, plain = self._made
-        cut = blocks(text)
-        a, b = (sum(len(c.compress(x)) for x in cut) for c in (good, bad))
-        return (b - a) / (a + b), len(plain.compress(text)) / len(text), math.log(len(text))
-
-    def score(self, rows: np.ndarray) -> np.ndarray:
-        return 1 / (1 + np.exp(-np.clip(_terms(rows) @ np.asarray(self.curve), -500, 500)))
-
-
-def _terms(rows: np.ndarray) -> np.ndarray:
-    d, own, n = rows.T
-    return np.stack([np.ones(len(rows)), 20 * d, own - 0.4, (n > 0) * (n - 7) / 5], 1)
+            plain = {"write_content_size": False, "write_checksum": False}
+            self._made = tuple(
+                zstandard.ZstdCompressor(LEVEL, dict_data=zstandard.ZstdCompressionDict(d), write_dict_id=False, **plain) if d else zstandard.ZstdCompressor(LEVEL, **plain)
+                for d in (self.good, self.bad)
+            )
+        a, b = (sum(len(c.compress(x)) for x in blocks(text)) for c in self._made)
+        return (b - a) / (a + b)
 
 
-def fit_curve(rows: np.ndarray, label: np.ndarray, rounds: int = 50) -> tuple[float, ...]:
+def fit_curve(difference: np.ndarray, label: np.ndarray, rounds: int = 50) -> tuple[float, float]:
     """Logistic regression with a small ridge, by Newton's method."""
-    x, w = _terms(rows), np.zeros(4)
+    x, w = np.stack([np.ones(len(difference)), SCALE * difference], 1), np.zeros(2)
     for _ in range(rounds):
         p = 1 / (1 + np.exp(-np.clip(x @ w, -30, 30)))
-        step = np.linalg.solve((x * (p * (1 - p))[:, None]).T @ x + 0.1 * np.eye(4), x.T @ (label - p) - 0.1 * w)
+        step = np.linalg.solve((x * (p * (1 - p))[:, None]).T @ x + 0.1 * np.eye(2), x.T @ (label - p) - 0.1 * w)
         w = w + step
         if np.abs(step).max() < 1e-9:
             break
     return tuple(w.tolist())
 
 
-def _signal_udf(shared):
-    @F.arrow_udf("struct<d:double,own:double,n:double>")
-    def signals(text: pa.Array) -> pa.Array:
-        rows = np.array([shared.value.signals(x) for x in text.to_pylist()], dtype=np.float64).reshape(-1, 3)
-        return pa.StructArray.from_arrays([pa.array(rows[:, k]) for k in range(3)], names=["d", "own", "n"])
+def _difference_udf(shared):
+    @F.arrow_udf("double")
+    def difference(text: pa.Array) -> pa.Array:
+        return pa.array([shared.value.difference(body) for (body,) in pieces(text)], pa.float64())
 
-    return signals
+    return difference
 
 
 def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, train: Column, rows: int, doc_id: str = "doc_id", text: str = "text", seed: int = 5) -> DataFrame:
@@ -125,23 +120,22 @@ def fit_quality(docs: DataFrame, labels: DataFrame, train: Column, doc_id: str =
         chosen = cut.where(F.col("label") == label).orderBy(F.xxhash64("id", "at"), "id", "at").limit(DICTIONARY_BLOCKS).collect()
         made[label] = build_dictionary([bytes(r["b"]) for r in chosen])
     model = CompressionModel(made[1], made[0])
-    rows = sample.where(half == 1).select("label", _signal_udf(sc.broadcast(model))(F.col("body").cast("binary")).alias("s")).select("label", "s.*").collect()
-    if len({r["label"] for r in rows}) == 2:
-        model.curve = fit_curve(np.array([(r["d"], r["own"], r["n"]) for r in rows]), np.array([r["label"] for r in rows], dtype=float))
-    elif rows:
-        share = (sum(r["label"] for r in rows) + 1) / (len(rows) + 2)
-        model.curve = (math.log(share / (1 - share)), 0.0, 0.0, 0.0)
+    d = _difference_udf(sc.broadcast(model))(F.col("body").cast("binary"))
+    rows = sorted((r["d"], r["label"]) for r in sample.where(half == 1).select("label", d.alias("d")).collect())
+    if rows:
+        model.share = (sum(y for _, y in rows) + 1) / (len(rows) + 2)
+    if len({y for _, y in rows}) == 2:
+        model.curve = fit_curve(np.array([x for x, _ in rows]), np.array([y for _, y in rows], dtype=float))
     return model
 
 
 def quality_score(docs: DataFrame, model: CompressionModel, text: str = "text", threshold: float = 0.3) -> DataFrame:
-    """``docs`` with score, predicted and the normalised difference."""
+    """``docs`` with score, predicted and the normalised difference (null for an empty text)."""
     ship(docs.sparkSession)
     p = hidden(docs, "cm_")
     shared = docs.sparkSession.sparkContext.broadcast(model)
-    rows = docs.withColumn(f"{p}s", _signal_udf(shared)(F.col(f"`{text}`").cast("binary")))
-    s, w = F.col(f"{p}s"), model.curve
-    z = w[0] + w[1] * 20 * s["d"] + w[2] * (s["own"] - 0.4) + w[3] * F.when(s["n"] > 0, (s["n"] - 7) / 5).otherwise(0.0)
-    score = 1 / (1 + F.exp(-z))
-    out = replaced(rows, score=score, predicted=(score >= threshold).cast("int"), difference=s["d"])
-    return out.drop(f"{p}s")
+    rows = docs.withColumn(f"{p}d", _difference_udf(shared)(F.col(f"`{text}`").cast("binary")))
+    known = 1 / (1 + F.exp(-(F.lit(model.curve[0]) + F.lit(SCALE * model.curve[1]) * F.col(f"{p}d"))))
+    score = F.coalesce(known, F.lit(model.share)) if model.curve != (0.0, 0.0) else F.lit(model.share)
+    out = replaced(rows, score=score, predicted=(score >= threshold).cast("int"), difference=F.col(f"{p}d"))
+    return out.drop(f"{p}d")

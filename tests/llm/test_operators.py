@@ -8,6 +8,7 @@ import re
 import zlib
 
 import pytest
+import zstandard
 
 from capmatch.llm import compression, decontaminate, jaccard_join, licences, line_dedup, mixing, pii, quality_rules, toxicity, url_filter
 from capmatch.llm.common import held_out
@@ -370,6 +371,19 @@ def test_compression_classifier(spark, medium):
     assert len(odd) == len(hostile()) and all(0 <= r["score"] <= 1 for r in odd)
     none = compression.fit_quality(docs, labels.limit(0), F.lit(True))
     assert {round(r["score"], 6) for r in compression.quality_score(docs.limit(5), none).collect()} == {0.5}
+    one = compression.fit_quality(docs, labels.where("quality = 1"), F.lit(True))
+    assert len({r["score"] for r in compression.quality_score(docs.limit(5), one).collect()}) == 1 and one.share > 0.9
+    assert compression.quality_score(docs.limit(0), model).count() == 0
+    # By hand: compressed sizes of whole texts in blocks, the curve over their difference.
+    sizes = [zstandard.ZstdCompressor(compression.LEVEL, dict_data=zstandard.ZstdCompressionDict(d), write_content_size=False, write_checksum=False, write_dict_id=False) for d in (model.good, model.bad)]
+    for r in odd + compression.quality_score(docs.limit(50), model).collect():
+        body = (r["text"] or "").encode()
+        if body:
+            a, b = (sum(len(z.compress(body[i : i + 128])) for i in range(0, len(body), 128)) for z in sizes)
+            assert abs(r["difference"] - (b - a) / (a + b)) < 1e-12
+            assert abs(r["score"] - 1 / (1 + math.exp(-(model.curve[0] + 20 * model.curve[1] * (b - a) / (a + b))))) < 1e-9
+        else:
+            assert r["difference"] is None and r["score"] == model.share
 
 
 def test_toxicity(spark, medium):
