@@ -141,14 +141,18 @@ class VoteModel:
 
 #: What is assumed before any vote is seen: the share of good documents and how often a vote is right.
 GOOD, TRUST = 0.75, 0.85
+#: Constraints that keep EM from a solution that means something else than good and bad. A corpus is mostly but not
+#: wholly good (silent documents carry the prior, so EM alone lets it run to 1); a defect speaks two to one against a
+#: document at least and a merit never against it (a defect that most otherwise ordinary texts have would else be learned
+#: as harmless: on the given tables, unconstrained EM forgives the symbol rule and keeps half of the labelled bad rows).
+LEAST_GOOD, MOST_GOOD, LEAST_ODDS, LEAST_RIGHT, MOST_RIGHT = 0.6, 0.95, 2.0, 0.6, 0.999
 
 
 def fit_votes(patterns: np.ndarray, counts: np.ndarray, rounds: int = 300, weight: float = 50.0) -> VoteModel:
     """EM over weighted vote patterns: documents get posteriors, rules the mean posterior of where they voted.
 
-    ``weight`` pseudo-votes hold each rule to its start. A bad vote always speaks two
-    to one against a document at least and a good vote never speaks against it, so a
-    rule can lose its say but not turn round.
+    ``weight`` pseudo-votes hold each rule to its start; within the constraints above
+    a rule can lose its say but not turn round.
     """
     m = patterns.shape[1] if patterns.size else len(RULES)
     model = VoteModel(GOOD, (TRUST,) * m, (TRUST,) * m)
@@ -156,13 +160,13 @@ def fit_votes(patterns: np.ndarray, counts: np.ndarray, rounds: int = 300, weigh
         return model
     for _ in range(rounds):
         p = model.posterior(patterns)
-        good = float(np.clip((counts @ p + GOOD * weight) / (counts.sum() + weight), 0.6, 0.95))  # silent documents carry the prior, so it needs a floor
+        good = float(np.clip((counts @ p + GOOD * weight) / (counts.sum() + weight), LEAST_GOOD, MOST_GOOD))
         votes = [counts[:, None] * (patterns == side) for side in (0, 1)]
         bad_right = (((1 - p)[:, None] * votes[0]).sum(0) + TRUST * weight) / (votes[0].sum(0) + weight)
         good_right = ((p[:, None] * votes[1]).sum(0) + TRUST * weight) / (votes[1].sum(0) + weight)
-        least = 2 * (1 - good) / (2 * (1 - good) + good)
-        new = VoteModel(good, tuple(np.clip(bad_right, max(0.6, least), 0.999).tolist()), tuple(np.clip(good_right, good, 0.999).tolist()))
-        done = np.allclose((new.good, *new.bad_right, *new.good_right), (model.good, *model.bad_right, *model.good_right), atol=1e-9)
+        least = LEAST_ODDS * (1 - good) / (LEAST_ODDS * (1 - good) + good)
+        new = VoteModel(good, tuple(np.clip(bad_right, max(LEAST_RIGHT, least), MOST_RIGHT).tolist()), tuple(np.clip(good_right, good, MOST_RIGHT).tolist()))
+        done = np.allclose((new.good, *new.bad_right, *new.good_right), (model.good, *model.bad_right, *model.good_right), rtol=0, atol=1e-10)
         model = new
         if done:
             break
@@ -213,6 +217,17 @@ def quality_rules(docs: DataFrame, text: str = "text", threshold: float = 0.5) -
     return out.drop(*[c for c in out.columns if c.startswith(p)])
 
 
+def rule_report(docs: DataFrame, text: str = "text") -> DataFrame:
+    """The fit: (rule, n_bad, n_good, bad_right, good_right, good), how often each rule voted and how far it is trusted."""
+    p = hidden(docs, "cm_")
+    voted = with_votes(docs.select(F.col(f"`{text}`").alias("text")), "text", p)
+    model = fit(voted, f"{p}votes")[0]
+    at = lambda k: F.substring(F.col(f"{p}votes"), k + 1, 1)
+    counts = voted.agg(*[F.count_if(at(k) == sign).alias(f"{name}_{k}") for k in range(len(RULES)) for sign, name in (("-", "bad"), ("+", "good"))]).first()
+    rows = [(r.name, counts[f"bad_{k}"], counts[f"good_{k}"], model.bad_right[k], model.good_right[k], model.good) for k, r in enumerate(RULES)]
+    return docs.sparkSession.createDataFrame(rows, "rule string, n_bad long, n_good long, bad_right double, good_right double, good double")
+
+
 def quality_filter(docs: DataFrame, text: str = "text", threshold: float = 0.5) -> DataFrame:
     """The rows of ``docs`` that are kept, with the columns they came with."""
     p = hidden(docs, "cm_")

@@ -207,6 +207,50 @@ def test_quality_rule_measures(spark):
     assert kept.columns == table(spark, rows, True).columns and 3 in {r["doc_id"] for r in kept.collect()}
 
 
+def votes_by_hand(t):
+    """The ten rules on one text, in plain Python."""
+    t = t or ""
+    words = re.findall(WORD, t)
+    lines = [x for x in t.split("\n") if x.strip(BLANK)]
+    windows = collections.Counter(tuple(words[k : k + 5]) for k in range(len(words) - 4))
+    repeats = len({j for k in range(len(words) - 4) if windows[tuple(words[k : k + 5])] > 1 for j in range(k, k + 5)})
+    n, body, nl = len(words), "".join(words), len(lines)
+    share = lambda a, b: a / max(b, 1)
+    some = lambda chars: sum(c in chars for c in body)
+    upper, low = some("ABCDEFGHIJKLMNOPQRSTUVWXYZ"), some("abcdefghijklmnopqrstuvwxyz")
+    variety, floor = share(len(set(words)), n), 0.55 if n <= 100 else 0.2 if n <= 1000 else 0.05
+    dups = nl - len(set(lines))
+    bad = [
+        share(some("#*$%&|<>"), n) > 0.1, dups >= 3 and share(dups, nl) > 0.3, share(repeats, n) > 0.2, not 2.2 <= share(len(body), n) <= 14, upper > 0.4 * (upper + low),
+        share(some("!?"), n) > 0.2, n >= 20 and share(some("0123456789"), len(body)) > 0.4, n >= 10 and variety < floor, n < 5, False,
+    ]
+    good = [False] * 7 + [n >= 20 and variety > 0.3, n >= 40, share(sum(x.rstrip(BLANK)[-1:] in tuple(".!?:;") for x in lines), nl) > 0.6]
+    return "".join("-" if x else "+" if y else "." for x, y in zip(bad, good, strict=True))
+
+
+def test_quality_verdicts_by_hand(spark, small):
+    """Votes, expectation-maximisation over single documents and the verdict against a plain version."""
+    rows = [(r["doc_id"], r["text"], "s") for r in spark.read.parquet(f"{small}/documents.parquet").collect()] + hostile()
+    votes = [votes_by_hand(t) for _, t, _ in rows]
+    good, right = 0.75, {(j, s): 0.85 for j in range(10) for s in "+-"}
+    odds = lambda x: math.log(x / (1 - x))
+    for _ in range(300):
+        log = [odds(good) + sum((odds(right[j, s]) - odds(good)) if s == "+" else -(odds(right[j, s]) + odds(good)) for j, s in enumerate(v) if s != ".") for v in votes]
+        p = [1 / (1 + math.exp(-x)) for x in log]
+        good = min(max((sum(p) + 0.75 * 50) / (len(p) + 50), 0.6), 0.95)
+        least = 2 * (1 - good) / (2 * (1 - good) + good)
+        for j, s in right:
+            at = [x if s == "+" else 1 - x for x, v in zip(p, votes, strict=True) if v[j] == s]
+            right[j, s] = min(max((sum(at) + 0.85 * 50) / (len(at) + 50), good if s == "+" else max(0.6, least)), 0.999)
+    want = sorted((i or -1, v, round(x, 6)) for (i, _, _), v, x in zip(rows, votes, p, strict=True))
+    out = quality_rules.quality_rules(table(spark, rows)).collect()
+    assert sorted((r["doc_id"] or -1, r["votes"], round(r["quality"], 6)) for r in out) == want
+    assert all(r["kept"] == (not r["base_failed"] and r["quality"] >= 0.5) for r in out) and len({r["kept"] for r in out}) == 2
+    report = quality_rules.rule_report(table(spark, rows)).collect()
+    assert [(r["n_bad"], r["n_good"]) for r in report] == [tuple(sum(v[j] == s for v in votes) for s in "-+") for j in range(10)]
+    assert all(abs(r["good"] - good) < 1e-6 and abs(r["bad_right"] - right[j, "-"]) < 1e-6 for j, r in enumerate(report))
+
+
 def test_em_recovers_accuracies():
     import numpy as np
 
