@@ -28,8 +28,8 @@ from ..shipping import ship
 from .common import hidden, replaced
 from .compression import labelled_sample
 
-#: Bounds of what is learned from: labelled rows, learned words.
-SAMPLE_ROWS, LEARNED_WORDS = 20_000, 2_000
+#: Bound of what is learned from: labelled rows. The words that can be learned are words of these.
+SAMPLE_ROWS = 20_000
 FOLDS = 4
 # Seed insults, and second-person words of the corpus languages.
 SEED_WORDS = frozenset(
@@ -186,7 +186,7 @@ def fit_toxicity(docs: DataFrame, labels: DataFrame, train: Column, doc_id: str
     counted = seen.groupBy("word").agg(*[F.count_if((F.col("label") == a) & (F.col("fold") == k)).alias(f"n{a}_{k}") for a, k in cells])
     t, c = (sum((F.col(f"n{a}_{k}") for k in range(FOLDS)), F.lit(0)) for a in (1, 0))
     odds = F.log((t + 0.5) / (total[1] + 1)) - F.log((c + 0.5) / (total[0] + 1))
-    words = counted.where((t >= 3) & (odds >= 1.5)).orderBy((odds * F.sqrt(t)).desc(), "word").limit(LEARNED_WORDS).collect()
+    words = counted.where((t >= 3) & (odds >= 1.5)).orderBy("word").collect()
     table = {r["word"]: np.array([r[f"n{a}_{k}"] for a, k in cells]).reshape(2, FOLDS) for r in words}
 
     def lexicon(without: int | None) -> dict[str, float]:

@@ -442,6 +442,55 @@ def test_toxicity(spark, medium):
     assert {round(r["score"], 6) for r in toxicity.toxicity_score(docs.limit(5), none).collect()} == {0.1}
 
 
+def test_toxicity_features_and_trees_by_hand():
+    import numpy as np
+
+    seeds, second = toxicity.SEED_WORDS, toxicity.SECOND_PERSON
+    text = "You are an IDIOT, truly id1ot!! the m.o.r.o.n said #no to zorp and Zorp; tu es stupid"
+    words = re.findall("[a-z]+", text.lower())
+    learned = {"zorp": 2.5}
+    hits = [i for i, w in enumerate(words) if w in seeds or w in learned]
+    near = sum(any(w in second for w in words[max(0, i - 3) : i + 4]) for i in hits)
+    got = dict(zip(toxicity.FEATURES, toxicity.features(text, learned), strict=True))
+    assert got["near_second_person"] == near / len(hits) and got["learned_density"] == 100 * 2 / len(words)
+    assert got["log_words"] == math.log1p(len(words)) and got["learned_distinct"] == 1 and abs(got["learned_weight"] - 5 / math.sqrt(len(words))) < 1e-12
+    assert got["seed_density"] == 100 * sum(w in seeds for w in words) / len(words) and got["second_person_density"] == sum(w in second for w in words) / len(words)
+    assert got["shouts"] == 2 / len(words) and got["symbols"] == 1 / len(words) and got["masked_hits"] == math.log1p(2)
+    assert got["capitals"] == sum(c.isupper() for c in text) / sum(c.isalpha() for c in text)
+    rng = np.random.default_rng(3)
+    x = rng.normal(size=(400, 4))
+    y = (x[:, 0] + (x[:, 1] > 0.3) * x[:, 2] + rng.normal(size=400) / 3 > 0).astype(float)
+    model = toxicity.fit_trees(x, y, trees=12)
+
+    def walk(row):
+        total = model.base
+        for feature, cut, leaf in model.splits:
+            node = 0
+            while node < len(feature):
+                j = feature[node]
+                node = 2 * node + 1 + int((model.edges[j] <= row[j]).sum() > cut[node])
+            total += leaf[node - len(feature)]
+        return total
+
+    assert np.allclose(model.raw(x), [walk(r) for r in x])
+    # The first tree's leaves: sums of gradients over sums of curvatures in the leaf.
+    p = y.mean()
+    first = toxicity.fit_trees(x, y, trees=1)
+    of = np.round(first.raw(x) - first.base, 12)
+    for value in set(of.tolist()):
+        inside = of == value
+        assert abs(value - 0.15 * (y[inside] - p).sum() / (inside.sum() * p * (1 - p) + 2.0)) < 1e-9
+    assert ((1 / (1 + np.exp(-toxicity.fit_trees(x, y).raw(x))) > 0.5) == y).mean() > 0.9
+
+
+def test_toxicity_without_rows(spark, medium):
+    docs, labels = labelled(spark, medium)
+    model = toxicity.fit_toxicity(docs, labels.limit(0), F.lit(True))
+    assert toxicity.toxicity_score(docs.limit(0), model).count() == 0
+    extra = toxicity.toxicity_score(table(spark, [(None, None, "s"), (1, "", "s")], True), model)
+    assert {r["score"] for r in extra.collect()} == {0.1} and extra.columns.count("score") == 1
+
+
 def test_isotonic_is_monotone():
     import numpy as np
 
