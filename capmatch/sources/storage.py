@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import gc
 import tempfile
 import uuid
 
@@ -37,13 +38,30 @@ def durable(df: DataFrame, label: str, partition_by: list[str] | None = None) ->
     and it outlives lost executors."""
     path = scratch_path(df.sparkSession, label)
     (df.write.partitionBy(*partition_by) if partition_by else df.write).parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out._scratch_path = path
+    return out
+
+
+def spent(*frames: DataFrame) -> None:
+    """Deletes the tables behind frames that ``durable`` returned and that nothing reads any more. Shuffle files go when
+    the driver's collector finds their plans dead, so it is asked to look."""
+    for df in frames:
+        delete(df.sparkSession, df._scratch_path)
+        _scratch.remove((df.sparkSession, df._scratch_path))
+    if frames:
+        gc.collect()
+        frames[0].sparkSession._jvm.System.gc()
+
+
+def delete(spark: SparkSession, path: str) -> None:
+    where = spark._jvm.org.apache.hadoop.fs.Path(path)
+    where.getFileSystem(spark._jsc.hadoopConfiguration()).delete(where, True)
 
 
 def _remove_scratch() -> None:
     for spark, path in _scratch:
         try:
-            where = spark._jvm.org.apache.hadoop.fs.Path(path)
-            where.getFileSystem(spark._jsc.hadoopConfiguration()).delete(where, True)
+            delete(spark, path)
         except Exception:  # the session has ended before us; the folder is scratch space
             return
