@@ -1,69 +1,24 @@
-"""Helpers shared by the corpus operators: table access, durable intermediates,
-word and line splitting in the exact character classes of the query contracts."""
+"""Helpers shared by the corpus operators: table access, durable intermediates, skewed joins, and the exact
+character classes of the query contracts."""
 
 from __future__ import annotations
 
-import atexit
-import tempfile
-import uuid
-from collections.abc import Iterable, Sequence
-
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..sources.storage import durable, spent
+
+__all__ = ["BLANKS", "LOWER", "UPPER", "ascii_lower", "durable", "hash128", "held_out", "hidden", "let", "pieces", "replaced", "skew_join", "spent", "table"]
+
 #: The ASCII blanks that separate words and are stripped from lines.
 BLANKS = " \t\n\x0b\x0c\r"
 UPPER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
 LOWER = "abcdefghijklmnopqrstuvwxyz"
 
-_scratch: list[tuple[SparkSession, str]] = []
-
-
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder all executors share: ``spark.checkpoint.dir`` of the session.
-
-    Only where nothing is configured (a local session, as in tests) a temporary
-    folder of this machine is used; on a cluster that is refused.
-    """
-    found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
-    if found:
-        return found
-    master = spark.sparkContext.master
-    if not master.startswith("local") or master.startswith("local-cluster"):
-        raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
-    spark.sparkContext.setCheckpointDir("file://" + tempfile.mkdtemp(prefix="capmatch-"))
-    return spark.sparkContext.getCheckpointDir()
-
-
-def durable(df: DataFrame, label: str) -> DataFrame:
-    """Write ``df`` once as Parquet in the shared folder and read it back.
-
-    Cuts lineage like ``checkpoint()``, but columnar, compressed and prunable, and
-    it outlives lost executors. Removed when the driver exits.
-    """
-    spark = df.sparkSession
-    path = f"{shared_dir(spark).rstrip('/')}/capmatch-{label}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    if not _scratch:
-        atexit.register(_remove_scratch)
-    _scratch.append((spark, path))
-    return spark.read.schema(df.schema).parquet(path)
-
-
-def _remove_scratch() -> None:
-    for spark, path in _scratch:
-        try:
-            jvm = spark._jvm
-            where = jvm.org.apache.hadoop.fs.Path(path)
-            where.getFileSystem(spark._jsc.hadoopConfiguration()).delete(where, True)
-        except Exception:  # the session has ended before us; the folder is scratch space
-            return
-
-
 def ascii_lower(text: Column) -> Column:
     """Lower-case A-Z only. Pure ASCII strings take the fast built-in."""
     return F.when(F.octet_length(text) == F.char_length(text), F.lower(text)).otherwise(F.translate(text, UPPER, LOWER))
@@ -88,13 +43,6 @@ def hash128(col: Column) -> tuple[Column, Column]:
     return F.xxhash64(col), F.xxhash64(F.lit(7), col)
 
 
-def words_of(text: bytes | str | None) -> list[bytes]:
-    """Words ``[^\\x20\\x09-\\x0D]+`` as UTF-8: bytes.split() cuts at exactly these six blanks."""
-    if text is None:
-        return []
-    return (text.encode() if isinstance(text, str) else bytes(text)).split()
-
-
 #: A key is hot when it holds more than this share of all rows: at most 1/HOT_SHARE keys can.
 HOT_SHARE = 1 / 2000
 
@@ -119,11 +67,6 @@ def let(value: Column, body) -> Column:
     return F.get(F.transform(F.array(value), body), F.lit(0))
 
 
-def struct_array(value: Iterable[Sequence], *names: str) -> Column:
-    """A constant array of structs."""
-    return F.array(*[F.struct(*[F.lit(x).alias(n) for n, x in zip(names, row, strict=True)]) for row in value])
-
-
 def pieces(*columns, rows: int = 250):
     """Values of Arrow columns, a few hundred rows at a time, so that long texts are not all held as objects."""
     for at in range(0, len(columns[0]), rows):

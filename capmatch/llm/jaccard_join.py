@@ -13,6 +13,10 @@ Prefixes: two sets with similarity t or more share one of the n - ceil(t n) + 1
 tokens of either in any common order. The order puts widely used tokens last, so that
 a passage which many documents share does not bring them together.
 
+Hot spots: a target with many queries is verified in chunks, a token that many classes
+hold is dealt to several tasks, and sets that were verified are deleted before the next
+are built.
+
 Defined cases: a null or empty text has no shingle and is its own component; a null id
 has no component; rows that share an id count as one document with the links of both
 texts; ties fall to the smaller id; an empty table gives an empty result.
@@ -28,15 +32,19 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..operators.components import components
 from ..shipping import ship
-from .common import durable, skew_join
-from .components import components
+from .common import durable, skew_join, spent
 
 SKETCH = 8
 #: Tokens put last in the order by their own frequency: bound of what is broadcast, and the least count that matters.
 COMMON_TOKENS, COMMON_FROM = 250_000, 16
 #: Shingles of the sets that one verification task holds on either side.
 CHUNK_SHINGLES = 100_000
+#: Short sets: a side of more rows than this is cut all the same, into SHORT_CHUNKS at most.
+CHUNK_ROWS, SHORT_CHUNKS = 64, 16
+#: A token of more classes than this, and than one class in HOT_PART, is dealt to several tasks.
+HOT_CLASSES, HOT_PART = 1024, 2000
 
 _LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
 _MIX = (np.uint64(0x9E3779B97F4A7C15), np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB))
@@ -143,14 +151,14 @@ def _common_tokens(counted: DataFrame) -> tuple[np.ndarray, np.ndarray]:
     return token[order], np.asarray(rows["level"].to_numpy(), dtype=np.uint64)[order]
 
 
-def _prefix_rows(k: int, percent: int, shared):
-    """Per row with shingles: its prefix in the common order, the last place that it reaches, and how many common
-    tokens it ends with."""
+def _prefix_rows(k: int, percent: int, shared, hot_level: int):
+    """Per row with shingles: its prefix in the common order, into how many tasks each token's classes are dealt, and how
+    many common tokens the prefix ends with."""
 
     def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         common, level = shared.value
         for part, sets in _sets(batches, k):
-            ids, n, last, common_last, prefix = [], [], [], [], []
+            ids, n, common_last, prefix, deals = [], [], [], [], []
             for i, s in zip(part.column("id").to_pylist(), sets, strict=True):
                 if not len(s):
                     continue
@@ -160,13 +168,14 @@ def _prefix_rows(k: int, percent: int, shared):
                     place = place + (np.where(common[at] == s, level[at], np.uint64(0)) << np.uint64(58))
                 p = len(s) - -(-percent * len(s) // 100) + 1
                 first = np.argsort(place, kind="stable")[:p]
+                at_level = (place[first] >> np.uint64(58)).astype(np.int64)
                 ids.append(i)
                 n.append(len(s))
-                last.append(place[first[-1]])
-                common_last.append(int((place[first] >> np.uint64(58) > 0).sum()))
+                common_last.append(int((at_level > 0).sum()))
                 prefix.append(s[first])
-            arrays = [pa.array(ids, pa.int64()), pa.array(n, pa.int64()), _signed(last), pa.array(common_last, pa.int32()), _lists(prefix)]
-            yield pa.RecordBatch.from_arrays(arrays, ["id", "n", "last", "n_common", "prefix"])
+                deals.append(np.uint64(1) << np.maximum(at_level - hot_level, 0).astype(np.uint64))
+            arrays = [pa.array(ids, pa.int64()), pa.array(n, pa.int64()), pa.array(common_last, pa.int32()), _lists(prefix), _lists(deals)]
+            yield pa.RecordBatch.from_arrays(arrays, ["id", "n", "n_common", "prefix", "deals"])
 
     return rows
 
@@ -208,7 +217,7 @@ def shuffled(side: DataFrame) -> DataFrame:
 
 
 def _verify(wanted: DataFrame, members: DataFrame, docs: DataFrame, k: int, percent: int) -> DataFrame:
-    """Links (q, x) among ``wanted`` (q, t) and ``members`` (t, x), on whole sets.
+    """Links (q, x) among ``wanted`` (q, t) and ``members`` (t, x), on whole sets, as a written table.
 
     Each side of a target is cut into chunks of CHUNK_SHINGLES by a hash of the id, and
     every chunk of one side meets every chunk of the other: a large target is spread
@@ -221,7 +230,8 @@ def _verify(wanted: DataFrame, members: DataFrame, docs: DataFrame, k: int, perc
 
     def side(rows: DataFrame, name: str) -> tuple[DataFrame, DataFrame]:
         sized = rows.join(sets.select(F.col("id").alias(name), "n"), name)
-        return sized, sized.groupBy("t").agg(F.ceil(F.sum("n") / CHUNK_SHINGLES).cast("int").alias(f"{name}_chunks"))
+        by_rows = F.least(F.ceil(F.count("*") / CHUNK_ROWS), F.lit(SHORT_CHUNKS))
+        return sized, sized.groupBy("t").agg(F.greatest(F.ceil(F.sum("n") / CHUNK_SHINGLES), by_rows).cast("int").alias(f"{name}_chunks"))
 
     left, left_n = side(wanted, "q")
     right, right_n = side(members, "x")
@@ -232,7 +242,9 @@ def _verify(wanted: DataFrame, members: DataFrame, docs: DataFrame, k: int, perc
     right = durable(right.join(grid, "t").select("t", spread("q_chunks").alias("i"), own("x").alias("j"), F.col("x").alias("id")), "targets")
     renamed = sets.select(F.col("id").alias("id"), F.col("set").alias("set"))
     both = left.join(shuffled(sets.drop("n")), "id").groupBy("t", "i", "j").cogroup(right.join(shuffled(renamed), "id").groupBy("t", "i", "j"))
-    return both.applyInArrow(_verified(percent), "q bigint, x bigint")
+    links = durable(both.applyInArrow(_verified(percent), "q bigint, x bigint"), "links")
+    spent(sets, grid, left, right)
+    return links
 
 
 def _compatible(n: Column, low: Column, high: Column, percent: int) -> Column:
@@ -268,13 +280,16 @@ def jaccard_components(docs: DataFrame, text: str = "text", doc_id: str = "doc_i
     groups = components(links, "q", "x")
 
     # The matrix: prefix tokens of the classes, united by group.
-    prefixes = body.mapInArrow(_prefix_rows(k, percent, shared), "id bigint, n bigint, last bigint, n_common int, prefix array<bigint>")
+    hot_level = int(np.log2(max(HOT_CLASSES, classes.count() / HOT_PART)))
+    prefixes = body.mapInArrow(_prefix_rows(k, percent, shared, hot_level), "id bigint, n bigint, n_common int, prefix array<bigint>, deals array<bigint>")
     reps = classes.select(F.col("rep").alias("id")).distinct().join(groups.withColumnRenamed("node", "id"), "id", "left")
     members = durable(reps.select("id", F.coalesce("root", "id").alias("g")), "members")
     weighed = members.join(members.groupBy("g").agg(F.count("*").alias("size")), "g")
     prefixes = durable(prefixes.join(shuffled(weighed), "id"), "prefixes")
-    tokens = prefixes.select("id", "g", "size", "n", "n_common", F.size("prefix").alias("p"), F.posexplode("prefix").alias("pos", "token")).repartition("token")
-    matrix = tokens.groupBy("token", F.col("g").alias("other")).agg(F.first("size").alias("other_size"), F.min("n").alias("low"), F.max("n").alias("high"), F.min("pos").alias("other_pos"))
+    own = ["id", "g", "size", "n", "n_common"]
+    tokens = prefixes.select(*own, F.size("prefix").alias("p"), F.posexplode(F.arrays_zip("prefix", "deals")).alias("pos", "t"))
+    tokens = tokens.select(*own, "p", "pos", F.col("t.prefix").alias("token"), F.col("t.deals").cast("int").alias("deals"))
+    united = [F.first("size").alias("other_size"), F.min("n").alias("low"), F.max("n").alias("high"), F.min("pos").alias("other_pos")]
     # Of two groups the smaller one asks and the larger one answers with its union: one row a token, however many members.
     n = F.col("n")
     asks = F.struct("size", "g") < F.struct(F.col("other_size").alias("size"), F.col("other").alias("g"))
@@ -282,13 +297,21 @@ def jaccard_components(docs: DataFrame, text: str = "text", doc_id: str = "doc_i
     # The first token that two linked sets share stands early in both, for what stands before it isn't shared. A
     # common token counts only where it can be that first one; `needed` allows for those that are left out.
     early = (F.col("pos") <= n - _overlap(n, least_size, percent)) & (F.col("other_pos") <= most_size - _overlap(n, most_size, percent))
-    met = tokens.join(matrix, "token").where(asks & _compatible(n, F.col("low"), F.col("high"), percent) & ((F.col("pos") < F.col("p") - F.col("n_common")) | early))
+    counts = asks & _compatible(n, F.col("low"), F.col("high"), percent) & ((F.col("pos") < F.col("p") - F.col("n_common")) | early)
+    usual = tokens.where("deals = 1").drop("deals").repartition("token")
+    met = usual.join(usual.groupBy("token", F.col("g").alias("other")).agg(*united), "token").where(counts)
+    # A hot token's askers are dealt by their id; its groups are met in every deal.
+    hot = tokens.where("deals > 1").withColumn("deal", F.pmod(F.xxhash64("id"), F.col("deals")).cast("int"))
+    answers = hot.groupBy("token", F.col("g").alias("other")).agg(*united, F.first("deals").alias("deals"))
+    answers = answers.withColumn("deal", F.explode(F.sequence(F.lit(0), F.col("deals") - 1))).drop("deals")
+    met = met.drop("token").unionByName(hot.drop("deals").join(shuffled(answers), ["token", "deal"]).where(counts).drop("token", "deal"))
     met = met.groupBy(F.col("id").alias("q"), "n", "n_common", F.col("other").alias("g")).agg(F.count("*").alias("met"), F.min("low").alias("low"), F.max("high").alias("high"))
     # A member x shares with q what both prefixes share, and then no more than is left of the one whose prefix
     # ends first in the order. Either may be that one; the members' sizes lie between low and high.
     rest = lambda size: F.floor(F.ceil(percent * size / F.lit(100)) - 1)
     needed = F.least(_overlap(n, least_size, percent) - rest(n), _overlap(n, most_size, percent) - rest(most_size) - 2) - F.col("n_common")
     opened = durable(met.where(F.col("met") >= needed).select("q", "g"), "opened")
+    spent(prefixes, stars, links)
     inside = opened.select("g").distinct().join(members, "g").select(F.col("g").alias("t"), F.col("id").alias("x"))
     more = _verify(opened.select("q", F.col("g").alias("t")), inside, body, k, percent)
     name = lambda side: members.select(F.col("id").alias(side), F.col("g").alias(f"g{side}"))

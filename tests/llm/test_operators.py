@@ -351,6 +351,8 @@ def test_jaccard_join(spark, monkeypatch, k, percent):
     rows += [(3000 + i, " ".join(passage + [rng.choice(words) for _ in range(40)]), "s") for i in range(60)]
     monkeypatch.setattr(jaccard_join, "CHUNK_SHINGLES", 500)
     monkeypatch.setattr(jaccard_join, "COMMON_FROM", 4)
+    monkeypatch.setattr(jaccard_join, "HOT_CLASSES", 8)
+    monkeypatch.setattr(jaccard_join, "CHUNK_ROWS", 3)
     out = jaccard_join.jaccard_components(table(spark, rows, True), k=k, percent=percent)
     got = sorted((r["doc_id"], r["n_shingles"], r["component_id"]) for r in out.collect())
     assert got == jaccard_truth(rows, k, percent)

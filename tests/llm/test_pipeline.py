@@ -55,3 +55,37 @@ def test_every_copy_has_a_position(spark, small):
         rows = out.where("taken > 0").collect()
         assert any(r["taken"] > r["size"] for r in rows)
         assert all(len(r["positions"]) == -(-r["taken"] // r["size"]) and r["positions"][0] == r["position"] for r in rows)
+
+
+ROWS = "doc_id long, text string, lang string, source string, n_chars long, n_lines string, size string, kept string, hits int, Target double"
+GOOD = "Some words of an ordinary sentence that nobody would throw away, for it has what it needs. {} is another one, it ends as it should too."
+
+
+def awkward():
+    """Null and repeated ids, repeated rows, empty texts, clashing names."""
+    text = [GOOD.format(f"This {w} {w}{k}") for k, w in enumerate(("first", "second", "third", "fourth", "fifth", "sixth"))]
+    rows = [(None, text[0]), (None, text[0]), (1, text[1]), (1, text[1]), (1, text[2]), (2, text[1]), (3, None), (4, ""), (4, ""), (5, text[3] * 2000), (6, text[4]), (7, text[5])]
+    return [(i, t, "en", "s" if i != 6 else None, 7, "a", "b", "c", 1, 2.0) for i, t in rows]
+
+
+def test_stages_with_awkward_rows(spark, small):
+    rows = awkward()
+    docs = spark.createDataFrame(rows, ROWS)
+    asides = ("n_lines", "size", "kept", "hits", "Target")
+    for name, stage in corpus_pipeline.STAGES:
+        out = stage(spark, docs, small)
+        assert len({c.lower() for c in out.columns}) == len(out.columns)
+        got = out.collect()
+        assert stage(spark, docs.limit(0), small).count() == 0
+        if name != "mixing":
+            assert out.columns == docs.columns and all(tuple(r[c] for c in asides) == ("a", "b", "c", 1, 2.0) for r in got)
+        pairs = collections.Counter((r["doc_id"], r["text"]) for r in got)
+        given = collections.Counter((i, t) for i, t, *_ in rows)
+        if name == "line_dedup":
+            assert pairs == collections.Counter((i, t or "") for i, t, *_ in rows)
+        if name == "jaccard_join":  # 2 goes for 1; a repeated row stays once; those without an id stay
+            assert pairs == collections.Counter({k: 1 if k[0] is not None else n for k, n in given.items() if k[0] != 2})
+        if name == "decontamination":
+            assert pairs == given
+        if name == "mixing":
+            assert set(pairs) <= set(given) and all(n == given[k] for k, n in pairs.items()) and all(r["size"] > 0 for r in got)
