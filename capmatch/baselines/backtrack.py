@@ -6,11 +6,11 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..graphs import CapacityGraph
-from ..operators.match import finish
+from ..operators.match import finish, first_r
 from ..plans.model import RequestGraph, satisfied
 from ..shipping import ship
 
@@ -28,11 +28,18 @@ def visiting_order(request: RequestGraph) -> list[str]:
     return order
 
 
-def levelwise(g: CapacityGraph, request: RequestGraph, r: int | None = None) -> DataFrame:
-    """Set at a time: partial mappings grow by one request node a join, with label and consistency checks."""
+def levelwise(g: CapacityGraph, request: RequestGraph, r: int | None = None, order: str = "ids") -> DataFrame:
+    """Set at a time: partial mappings grow by one request node a join, with label and consistency checks. With r and
+    ``order="any"`` the roots are taken in growing shares, like the driving set of ``match``."""
+    if r is not None and order == "any" and request.edges:
+        return first_r(lambda share: _grown(g, request, share), request, visiting_order(request)[0], r)
+    return finish(_grown(g, request, F.lit(True)), request, r, order)
+
+
+def _grown(g: CapacityGraph, request: RequestGraph, roots: Column) -> DataFrame:
     order, both = visiting_order(request), g.both_ways
     able = lambda v: g.nodes.where(request.predicate(v, {x: F.col(x) for x in g.node_labels})).select(F.col("id").alias(v))
-    rows, done = able(order[0]), [order[0]]
+    rows, done = able(order[0]).where(roots), [order[0]]
     for v in order[1:]:
         first, *closing = [u for u in done if tuple(sorted((u, v))) in request.edges]
         step = both.select(F.col("u").alias(first), F.col("v").alias(v), *g.edge_labels)
@@ -49,7 +56,7 @@ def levelwise(g: CapacityGraph, request: RequestGraph, r: int | None = None) ->
                     link = link.where(satisfied(F.col(x), need))
             rows = rows.join(link.select(u, v), [u, v], "left_semi")
         done.append(v)
-    return finish(rows, request, r)
+    return rows
 
 
 def dfs(g: CapacityGraph, request: RequestGraph, r: int | None = None) -> DataFrame:

@@ -8,8 +8,11 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from .operators.ranks import numbered
 from .sources.tables import label_trace, table
 
+#: Most vectors whose nearest neighbours are found by comparing all pairs; most conversations of one length that are joined.
+MOST_VECTORS, MOST_TIED = 20_000, 2_000
 #: Mixed radices of the lattice by number of nodes.
 RADICES = {150: (5, 6, 5), 1500: (5, 5, 6, 5, 2), 15000: (5, 5, 5, 5, 4, 3, 2)}
 PART_SHIFT = 10**9
@@ -153,8 +156,10 @@ def clickpair(spark: SparkSession, sf_dir: str) -> CapacityGraph:
 
 
 def similar(spark: SparkSession, sf_dir: str, k: int = 8) -> CapacityGraph:
-    """k nearest neighbours by cosine, symmetrised. Exact over all pairs, so only for small vector tables: this
+    """k nearest neighbours by cosine, symmetrised. Exact over all pairs, so larger vector tables are refused: this
     builds a test graph, not an index."""
+    if table(spark, sf_dir, "embeddings").limit(MOST_VECTORS + 1).count() > MOST_VECTORS:
+        raise ValueError(f"more than {MOST_VECTORS} vectors: build the neighbours with an index of your own and read them as edges")
     v = table(spark, sf_dir, "embeddings").select(F.col("vec_id").alias("id"), F.transform("embedding", lambda x: x.cast("double")).alias("e"), "label")
     norm = F.sqrt(F.aggregate("e", F.lit(0.0), lambda a, x: a + x * x))
     v = v.select("id", "label", F.transform("e", lambda x: x / norm).alias("e"))
@@ -183,17 +188,19 @@ def weblink(spark: SparkSession, sf_dir: str) -> CapacityGraph:
     links = p.select(host.alias("host"), F.explode(F.regexp_extract_all("html", F.lit('href="/([^"/?#]*)'), F.lit(1))).alias("word"))
     links = links.where("host <> '' and word <> ''").distinct()
     names = links.select(F.concat(F.lit("h:"), "host").alias("name")).unionByName(links.select(F.concat(F.lit("w:"), "word").alias("name"))).distinct()
-    ids = names.select("name", (F.row_number().over(W.orderBy("name")) - 1).cast("long").alias("id"))
+    ids = numbered(names, ["name"], "id")
     a, b = ids.select(F.col("name").alias("hn"), F.col("id").alias("src")), ids.select(F.col("name").alias("wn"), F.col("id").alias("dst"))
     edges = links.join(a, F.concat(F.lit("h:"), "host") == F.col("hn")).join(b, F.concat(F.lit("w:"), "word") == F.col("wn")).select("src", "dst")
     return CapacityGraph(ids.select("id", (F.char_length("name") / 50.0).alias("cpu")), edges)
 
 
 def chat(spark: SparkSession, sf_dir: str) -> CapacityGraph:
-    """Conversations joined when their first turns are equally long: many ties."""
+    """Conversations joined when their longest turns are equally long: many ties, so a length that too many share is refused."""
     c = table(spark, sf_dir, "conversations", ["conv_id", "turn", "text"])
     per = c.groupBy("conv_id").agg(F.count("*").alias("turns"), F.max(F.char_length("text")).alias("longest"))
-    ids = per.select(F.dense_rank().over(W.orderBy("conv_id")).cast("long").alias("id"), "turns", "longest")
+    if per.groupBy("longest").count().where(F.col("count") > MOST_TIED).limit(1).count():
+        raise ValueError(f"more than {MOST_TIED} conversations of one length: their pairs would be too many edges")
+    ids = numbered(per, ["conv_id"], "id").select((F.col("id") + 1).alias("id"), "turns", "longest")
     a = ids.select(F.col("id").alias("src"), "longest")
     edges = a.join(ids.select(F.col("id").alias("dst"), "longest"), "longest").where("src < dst").select("src", "dst")
     return CapacityGraph(ids.select("id", F.least(F.col("turns") / 10.0, F.lit(1.0)).alias("cpu")), edges)

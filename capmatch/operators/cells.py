@@ -9,6 +9,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..functions import cell_id, digit
 from ..graphs import CapacityGraph
@@ -16,8 +17,10 @@ from ..plans.canon import Shape
 from ..sources.storage import scratch_path
 from . import mine
 
-#: Buckets in which exact cut points are looked for, over labels in 0..1.
+#: Buckets in which exact cut points are looked for, between the least and the largest label of a dimension.
 BUCKETS = 4096
+#: Relative rank error of KLL cuts is about this many parts of one.
+KLL_K = 2000
 
 
 def xs(d: int) -> list[str]:
@@ -38,8 +41,9 @@ def cuts(frags: DataFrame, d: int, density: int | Mapping[int, int], method: str
     """(dim, j, cut): the label at rank ceil(j n / density), j = 1 .. density - 1.
 
     Exact cuts need no global sort: values are counted, counts are summed by bucket,
-    each rank picks its bucket and only within picked buckets values are ranked.
-    ``approx`` takes one pass with Spark's quantile sketch; ``uniform`` looks at nothing.
+    each rank picks its bucket and only the values of picked buckets are ranked.
+    ``approx`` and ``kll`` take one pass with a mergeable quantile sketch; ``uniform``
+    looks at nothing.
     """
     spark = frags.sparkSession
     per = {i: density if isinstance(density, int) else density[i] for i in range(1, d + 1)}
@@ -56,26 +60,45 @@ def cuts(frags: DataFrame, d: int, density: int | Mapping[int, int], method: str
             part = found.where(F.col("dim").isin(dims)).select("dim", F.posexplode(f"p{n}").alias("j", "cut")).withColumn("j", F.col("j") + 1)
             out = part if out is None else out.unionByName(part)
         return out if out is not None else wanted.select("dim", "j", F.lit(0.0).alias("cut")).limit(0)
-    bucket = F.greatest(F.least(F.floor(F.col("x") * BUCKETS), F.lit(BUCKETS - 1)), F.lit(0)).cast("int").alias("bucket")
-    counts = values.groupBy("dim", "x").agg(F.count("*").alias("n")).withColumn("bucket", bucket)
+    if method == "kll":
+        sketch, out = values.groupBy("dim").agg(F.kll_sketch_agg_double("x", KLL_K).alias("sketch")), wanted.select("dim", "j", F.lit(0.0).alias("cut")).limit(0)
+        for n in sorted({n for n in per.values() if n > 1}):
+            ranks = F.array(*[F.lit(j / n) for j in range(1, n)])
+            mine_ = sketch.where(F.col("dim").isin([i for i, k in per.items() if k == n]))
+            part = mine_.select("dim", F.posexplode(F.kll_sketch_get_quantile_double("sketch", ranks)).alias("j", "cut")).withColumn("j", F.col("j") + 1)
+            out = out.unionByName(part)
+        return out
+    counts = values.groupBy("dim", "x").agg(F.count("*").alias("n"))
+    ends = counts.groupBy("dim").agg(F.min("x").alias("least"), F.max("x").alias("most"))
+    place = F.floor((F.col("x") - F.col("least")) / (F.col("most") - F.col("least")) * BUCKETS)
+    bucket = F.when(F.col("most") > F.col("least"), F.least(place, F.lit(BUCKETS - 1))).otherwise(0).cast("int")
+    counts = counts.join(F.broadcast(ends), "dim").withColumn("bucket", bucket).drop("least", "most")
     by = W.partitionBy("dim").orderBy("bucket")
     sums = counts.groupBy("dim", "bucket").agg(F.sum("n").alias("n"))
     sums = sums.select("dim", "bucket", F.sum("n").over(by).alias("upto"), F.sum("n").over(W.partitionBy("dim")).alias("all"), "n")
     ranks = wanted.join(sums, "dim").withColumn("rank", F.ceil(F.col("j") * F.col("all") / F.col("parts")))
     ranks = ranks.where("rank > upto - n and rank <= upto").select("dim", "bucket", "j", (F.col("rank") - F.col("upto") + F.col("n")).alias("rank"))
-    inside = counts.withColumn("upto", F.sum("n").over(W.partitionBy("dim", "bucket").orderBy("x")))
+    picked = F.broadcast(ranks.select("dim", "bucket").distinct())
+    inside = counts.join(picked, ["dim", "bucket"], "left_semi").withColumn("upto", F.sum("n").over(W.partitionBy("dim", "bucket").orderBy("x")))
     inside = inside.select("dim", "bucket", "x", F.col("upto") - F.col("n") + 1, "upto").toDF("dim", "bucket", "x", "first", "upto")
     return inside.join(F.broadcast(ranks), ["dim", "bucket"]).where("rank between first and upto").select("dim", "j", F.col("x").alias("cut"))
 
 
 @dataclass(frozen=True)
 class CellIndex:
-    """``table``: n1..nk, x1..xd, b1..bd, cell; one row for each occurrence of the shape."""
+    """``table``: n1..nk, x1..xd, b1..bd, cell; one row for each occurrence of the shape.
+
+    ``cells`` is the stored directory where there is one. An index under ``delta`` updates
+    also has its ``base`` and the ``delta`` rows that replace some of it.
+    """
 
     shape: Shape
     table: DataFrame
     cuts: tuple[tuple[float, ...], ...]
     dims: tuple[tuple, ...]
+    cells: DataFrame | None = None
+    base: DataFrame | None = None
+    delta: DataFrame | None = None
 
     @property
     def d(self) -> int:
@@ -90,30 +113,38 @@ class CellIndex:
         return mine.positions(self.shape)
 
     def directory(self) -> DataFrame:
-        """(b1..bd, cell, n) of the cells that have fragments."""
-        return self.table.groupBy(*bs(self.d), "cell").agg(F.count("*").alias("n"))
+        """(b1..bd, cell, n) of the cells that have fragments: the stored one, else counted from the rows."""
+        return self.cells if self.cells is not None else self.table.groupBy(*bs(self.d), "cell").agg(F.count("*").alias("n"))
 
     def celled(self, rows: DataFrame) -> DataFrame:
         """Adds digits and cell to rows that have x1..xd."""
         return with_cells(rows, self.cuts)
 
+    def labels(self) -> tuple[set[str], set[str]]:
+        """The node labels and edge labels that the index knows."""
+        return {name for kind, _, name in self.dims if kind == "node"}, {name for kind, _, name in self.dims if kind == "edge"}
+
     def save(self, path: str) -> None:
-        """Files clustered by the digits, a directory for each first digit, and a manifest."""
-        keyed = self.table.repartitionByRange(*[F.col(b) for b in bs(self.d)]).sortWithinPartitions(*bs(self.d))
+        """Files clustered by the digits, a directory for each first digit; the cell directory; a manifest.
+
+        Ids are the last range keys, so that a cell in which most fragments tie is still spread over files."""
+        keys = [F.col(c) for c in (*bs(self.d), *self.ids)]
+        keyed = self.table.repartitionByRange(*keys).sortWithinPartitions(*bs(self.d))
         keyed.write.mode("overwrite").partitionBy("b1").parquet(f"{path}/cells")
-        manifest = json.dumps({"code": self.shape.code, "cuts": self.cuts, "dims": self.dims, "types": self.table.schema.json()})
         spark = self.table.sparkSession
+        written = spark.read.schema(self.table.schema).parquet(f"{path}/cells")
+        written.groupBy(*bs(self.d), "cell").agg(F.count("*").alias("n")).coalesce(1).write.mode("overwrite").parquet(f"{path}/directory")
+        manifest = json.dumps({"code": self.shape.code, "cuts": self.cuts, "dims": self.dims, "types": self.table.schema.json()})
         spark.createDataFrame([(manifest,)], "value string").coalesce(1).write.mode("overwrite").text(f"{path}/manifest")
 
     @staticmethod
     def load(spark: SparkSession, path: str) -> CellIndex:
         m = json.loads(spark.read.text(f"{path}/manifest").first()[0])
         dims = tuple((kind, tuple(at) if isinstance(at, list) else at, label) for kind, at, label in m["dims"])
-        from pyspark.sql.types import StructType
-
-        schema = StructType.fromJson(json.loads(m["types"]))
+        schema = T.StructType.fromJson(json.loads(m["types"]))
         table = spark.read.schema(schema).parquet(f"{path}/cells").select(*schema.names)
-        return CellIndex(Shape(m["code"]), table, tuple(map(tuple, m["cuts"])), dims)
+        counted = ", ".join(f"{b} smallint" for b in bs(len(dims))) + ", cell bigint, n bigint"
+        return CellIndex(Shape(m["code"]), table, tuple(map(tuple, m["cuts"])), dims, spark.read.schema(counted).parquet(f"{path}/directory"))
 
     def stored(self, label: str = "index") -> CellIndex:
         """The same index, written to the shared folder and read from there."""

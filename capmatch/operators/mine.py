@@ -84,8 +84,8 @@ def dimensions(shape: Shape, g: CapacityGraph) -> list[tuple[str, int | tuple[in
     return nodes + [("edge", e, label) for label in g.edge_labels for e in shape.edges]
 
 
-def with_labels(frags: DataFrame, shape: Shape, g: CapacityGraph) -> DataFrame:
-    """Adds x1..xd. Nodes (and edges) are joined by id once a position; small sides go by broadcast as Spark's size limit decides."""
+def with_labels(frags: DataFrame, shape: Shape, g: CapacityGraph, keep: Sequence[str] = ()) -> DataFrame:
+    """Adds x1..xd to the ids and the columns to ``keep``. Nodes (and edges) are joined by id once a position; small sides go by broadcast as Spark's size limit decides."""
     name, rows, column = positions(shape), frags, {}
     for i, c in enumerate(name):
         labels = [F.col(label).alias(f"_n{i}_{label}") for label in g.node_labels]
@@ -97,7 +97,7 @@ def with_labels(frags: DataFrame, shape: Shape, g: CapacityGraph) -> DataFrame:
             labels = [F.col(label).alias(f"_e{k}_{label}") for label in g.edge_labels]
             rows = rows.join(both.select(F.col("u").alias(name[i]), F.col("v").alias(name[j]), *labels), [name[i], name[j]])
             column |= {("edge", (i, j), label): f"_e{k}_{label}" for label in g.edge_labels}
-    return rows.select(*name, *[F.col(column[d]).alias(f"x{t}") for t, d in enumerate(dimensions(shape, g), 1)])
+    return rows.select(*name, *[F.col(column[d]).alias(f"x{t}") for t, d in enumerate(dimensions(shape, g), 1)], *keep)
 
 
 def node_postings(frags: DataFrame, shape: Shape) -> DataFrame:

@@ -8,7 +8,7 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions import FULL, PARTIAL, digit_of, digit_open, digit_skip, region, ties
+from ..functions import FULL, PARTIAL, digit, digit_free, digit_of, digit_open, digit_skip, region, ties
 from ..plans.decompose import RequestFragment
 from ..plans.model import Need, RequestGraph, satisfied
 from .cells import CellIndex, bs, xs
@@ -97,28 +97,45 @@ def candidates(index: CellIndex, request: RequestGraph, fragment: RequestFragmen
     return rows.select(F.inline(F.array_compact(F.array(*readings))))
 
 
-def sizes(indexes: dict, request: RequestGraph, fragments: Sequence[RequestFragment], estimate: bool = False) -> dict[RequestFragment, int]:
-    """Candidate counts of all fragments in one job, one scan for each shape.
+def partial(index: CellIndex, needs: Needs) -> Column:
+    """Digits alone leave the need open but don't prove it: the cell has to be looked into."""
+    q, free = digits(index, needs), F.lit(True)
+    for b, v, n in zip(bs(index.d), q, needs, strict=True):
+        if n is not None:
+            free = free & digit_free(F.col(b), v, n[0])
+    return openness(index, needs) & ~free
 
-    ``estimate`` reads the directories only: full cells count whole, partial ones half.
+
+def sizes(indexes: dict, request: RequestGraph, fragments: Sequence[RequestFragment], estimate: bool = False, check: str = "skip") -> dict[RequestFragment, int]:
+    """Candidate counts of all fragments in one job.
+
+    Full cells are counted from the directory; rows are read of partial cells only, pruned
+    by their digits. ``estimate`` reads the directories only and takes partial cells half.
+    ``scan``, for the baseline, reads all rows of each shape's index.
     """
     parts = []
     for shape in dict.fromkeys(f.shape for f in fragments):
-        index, sums = indexes[shape], []
+        index, full, open_, opened = indexes[shape], [], [], []
         for k, f in enumerate(fragments):
             if f.shape == shape:
-                total = F.lit(0.0 if estimate else 0)
+                cells, rows = F.lit(0.0), F.lit(0)
                 for names in f.orientations():
                     needs = needs_of(index, request, names)
-                    if estimate:
-                        r = region([F.col(b) for b in bs(index.d)], digits(index, needs), _ops(needs))
-                        total = total + F.col("n") * F.when(r == FULL, 1.0).when(r == PARTIAL, 0.5).otherwise(0.0)
-                    else:
-                        total = total + F.coalesce(condition(index, needs).cast("int"), F.lit(0))
-                sums.append(F.struct(F.lit(k).alias("k"), F.coalesce(F.ceil(F.sum(total)), F.lit(0)).cast("long").alias("n")))
-        rows = index.directory() if estimate else index.table
-        parts.append(rows.agg(F.array(*sums).alias("s")).select(F.inline("s")))
-    found = {r["k"]: r["n"] for r in reduce(lambda a, b: a.unionByName(b), parts).collect()}
+                    r = region([F.col(b) for b in bs(index.d)], digits(index, needs), _ops(needs))
+                    cells = cells + F.col("n") * F.when(r == FULL, 1.0).when(r == PARTIAL, 0.5 if estimate else 0.0).otherwise(0.0)
+                    look = condition(index, needs, check) if check == "scan" else partial(index, needs) & condition(index, needs, check)
+                    rows = rows + F.coalesce(look.cast("int"), F.lit(0))
+                    opened.append(partial(index, needs))
+                full.append(F.struct(F.lit(k).alias("k"), F.coalesce(F.ceil(F.sum(cells)), F.lit(0)).cast("long").alias("n")))
+                open_.append(F.struct(F.lit(k).alias("k"), F.coalesce(F.sum(rows), F.lit(0)).cast("long").alias("n")))
+        if check != "scan":
+            parts.append(index.directory().agg(F.array(*full).alias("s")).select(F.inline("s")))
+        if not estimate:
+            rows = index.table if check == "scan" else index.table.where(reduce(lambda a, b: a | b, opened))
+            parts.append(rows.agg(F.array(*open_).alias("s")).select(F.inline("s")))
+    found = dict.fromkeys(range(len(fragments)), 0)
+    for r in reduce(lambda a, b: a.unionByName(b), parts).collect():
+        found[r["k"]] += r["n"]
     return {f: found[k] for k, f in enumerate(fragments)}
 
 
@@ -132,22 +149,45 @@ def bounds(index: CellIndex, request: RequestGraph, fragment: RequestFragment) -
     return index.directory().agg(F.sum(low).cast("long").alias("low"), F.sum(high).cast("long").alias("high"))
 
 
-def probe_many(index: CellIndex, wanted: DataFrame) -> DataFrame:
-    """Candidates of many request fragments in one job (operator le): rows of ``wanted`` are (frag, v1..vd).
+#: Cells times requests that are broadcast; more are joined by a shuffle on the cell.
+BROADCAST_CELLS = 500_000
+
+
+def probe_many(index: CellIndex, wanted: DataFrame, ops: Sequence[str | None] | None = None) -> DataFrame:
+    """Candidates of many request fragments in one job: rows of ``wanted`` are (frag, v1..vd), ``ops`` the operator of
+    each dimension (le if not given; None: no need).
 
     Cells are classified against all fragments on the directory (a theta join whose
-    sides are the cells and the requests, not the data); what survives meets the
-    fragments by an equi-join on the cell, and only ties are compared.
+    sides are the cells and the requests, not the data); rows that no fragment can use
+    are pruned by their digits, what survives meets the fragments by an equi-join on the
+    cell, and only ties are compared.
     """
     d = index.d
-    q = wanted
-    for i, c in enumerate(index.cuts, 1):
-        at = F.lit(0)
-        for cut in c:
-            at = at + (F.col(f"v{i}") >= F.lit(float(cut))).cast("int")
-        q = q.withColumn(f"q{i}", at)
-    possible = reduce(lambda a, i: a & (F.col(f"b{i}") >= F.col(f"q{i}")), range(1, d + 1), F.lit(True))
-    cells = index.directory().join(q, possible).drop("n", *bs(d))
-    rows = index.table.join(cells, "cell")
-    ok = reduce(lambda a, i: a & ((F.col(f"b{i}") > F.col(f"q{i}")) | (F.col(f"x{i}") >= F.col(f"v{i}"))), range(1, d + 1), F.lit(True))
-    return rows.where(ok).select("frag", *index.ids)
+    ops = list(ops or ["le"] * d)
+    used = [i for i in range(1, d + 1) if ops[i - 1] is not None]
+    ends = wanted.agg(*[f(f"v{i}").alias(f"{f.__name__}{i}") for i in used for f in (F.min, F.max)]).first() if used else None
+    if ends is not None and ends[0] is None:
+        return index.table.select(F.lit(None).cast("long").alias("frag"), *index.ids).limit(0)
+    q, pruned = wanted, F.lit(True)
+    for i in used:
+        cuts, op = index.cuts[i - 1], ops[i - 1]
+        q = q.withColumn(f"q{i}", digit(F.col(f"v{i}"), cuts))
+        low, high = digit_of(ends[f"min{i}"], cuts), digit_of(ends[f"max{i}"], cuts)
+        b = F.col(f"b{i}")
+        pruned = pruned & {"le": b >= low, "lt": b >= low, "ge": b <= high, "gt": b <= high, "eq": b.between(low, high), "ne": F.lit(True)}[op]
+
+    def against(test) -> Column:
+        return reduce(lambda a, i: a & test(F.col(f"b{i}"), F.col(f"q{i}"), ops[i - 1], i), used, F.lit(True))
+
+    possible = against(lambda b, at, op, i: {"le": b >= at, "lt": b >= at, "ge": b <= at, "gt": b <= at, "eq": b == at, "ne": F.lit(True)}[op])
+    cells = index.directory().where(pruned).join(F.broadcast(q), possible).drop("n", *bs(d))
+    if cells.count() <= BROADCAST_CELLS:
+        cells = F.broadcast(cells)
+    rows = index.table.where(pruned).join(cells, "cell")
+
+    def holds(b: Column, at: Column, op: str, i: int) -> Column:
+        x, v = F.col(f"x{i}"), F.col(f"v{i}")
+        free = {"le": b > at, "lt": b > at, "ge": b < at, "gt": b < at, "ne": b != at, "eq": F.lit(False)}[op]
+        return free | {"lt": x > v, "le": x >= v, "eq": x == v, "ne": x != v, "ge": x <= v, "gt": x < v}[op]
+
+    return rows.where(against(holds)).select("frag", *index.ids)

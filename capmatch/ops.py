@@ -54,7 +54,7 @@ def _queries() -> tuple[dict[str, Query], dict[str, str]]:
     cust = lambda s, d: table(s, d, "customer")
     put("norm_cpu", lambda s, d: labels.normalise(cust(s, d), "c_acctbal", -1000, 10000, "cpu").select("c_custkey", "cpu"), "SELECT c_custkey, (c_acctbal + 1000) / 11000 AS cpu FROM customer")
     put("norm_cpu_decimal", lambda s, d: labels.normalise(cust(s, d), "c_acctbal", -1000, 10000, "cpu", True).select("c_custkey", F.col("cpu").cast("string").alias("cpu")), "SELECT c_custkey, CAST(CAST((c_acctbal + 1000) / 11000 AS DECIMAL(18, 6)) AS VARCHAR) AS cpu FROM customer")
-    put("filter_capacity", lambda s, d: labels.at_least(nodes(s, d), "cpu", 0.9).where(F.col("id").between(10, 10_000) & ~F.col("id").isin(13, 17)), f"WITH {lat} SELECT id, cpu FROM n WHERE cpu >= 0.9 AND id BETWEEN 10 AND 10000 AND id NOT IN (13, 17)")
+    put("filter_capacity", lambda s, d: labels.at_least(nodes(s, d), "cpu", 0.9).where(F.col("cpu").between(0.92, 0.99) & ~F.round("cpu", 2).isin(0.95, 0.97)), f"WITH {lat} SELECT id, cpu FROM n WHERE cpu >= 0.9 AND cpu BETWEEN 0.92 AND 0.99 AND round(cpu, 2) NOT IN (0.95, 0.97)")
     null_request = RequestGraph.of({"a": ("ne", 1.0)})
     put("filter_null_labels", lambda s, d: match.single_node(graph(s, d, "doctopic"), null_request), f"WITH {oracle.GRAPH['doctopic']} SELECT id AS a FROM n WHERE cpu <> 1.0")
     put("fill_null_labels", lambda s, d: labels.fill(graph(s, d, "doctopic").nodes, "cpu", 0.5), f"WITH {oracle.GRAPH['doctopic']} SELECT id, coalesce(cpu, 0.5) AS cpu FROM n")
@@ -149,7 +149,7 @@ def _queries() -> tuple[dict[str, Query], dict[str, str]]:
     put("updates_per_day", lambda s, d: label_trace(s, d).groupBy(F.date_trunc("day", "ts").cast("string").alias("day")).agg(F.count("*").alias("n"), F.count_distinct("id").alias("nodes")), f"WITH {tr} SELECT strftime(date_trunc('day', ts), '%Y-%m-%d %H:%M:%S') AS day, count(*) AS n, count(DISTINCT id) AS nodes FROM trace GROUP BY 1")
     put("updates_sliding", _sliding, f"WITH {tr}, w AS (SELECT id, date_trunc('day', ts) - to_days(k::INT) AS day FROM trace, (SELECT unnest([0, 1, 2]) AS k)) SELECT strftime(day, '%Y-%m-%d') AS day, count(*) AS n, count(DISTINCT id) AS nodes FROM w GROUP BY day")
     put("updates_session", _sessions, f"WITH {tr}, g AS (SELECT id, ts, CASE WHEN ts < lag(ts) OVER (PARTITION BY id ORDER BY ts) + INTERVAL 12 HOUR THEN 0 ELSE 1 END AS fresh FROM trace), s AS (SELECT id, sum(fresh) OVER (PARTITION BY id ORDER BY ts) AS k FROM g) SELECT id, count(DISTINCT k) AS sessions, count(*) AS n FROM s GROUP BY id")
-    put("array_dominance", _dominance, "SELECT vec_id, len(list_filter(embedding[1:8], lambda x: x::DOUBLE >= -0.5)) = 8 AS ok FROM embeddings")
+    put("array_dominance", _dominance, "SELECT vec_id, len(list_filter(embedding, lambda x: x::DOUBLE >= -2.5)) = len(embedding) AS ok FROM embeddings")
     put("json_props_k", lambda s, d: table(s, d, "events").groupBy(F.get_json_object("props", "$.k").cast("int").alias("k")).agg(F.count("*").alias("n")), "SELECT CAST(json_extract(props, '$.k') AS INT) AS k, count(*) AS n FROM events GROUP BY 1")
     put("sql_match_path2", _sql_surface, f"{oracle.match('lattice', REQUESTS['path2'].request)} SELECT a, b, c FROM m")
     return q, sql
@@ -182,9 +182,9 @@ def _ranks(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def _dominance(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Whether the first eight components all reach -0.5."""
-    first = F.slice(F.transform("embedding", lambda x: x.cast("double")), 1, 8)
-    return table(spark, sf_dir, "embeddings").select("vec_id", dominates(first, F.array_repeat(F.lit(-0.5), 8)).alias("ok"))
+    """Whether all components reach -2.5."""
+    whole = F.transform("embedding", lambda x: x.cast("double"))
+    return table(spark, sf_dir, "embeddings").select("vec_id", dominates(whole, F.array_repeat(F.lit(-2.5), F.size("embedding"))).alias("ok"))
 
 
 def _pivot(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -238,15 +238,13 @@ def _components_sql() -> str:
 
 def _sql_surface(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The same answer through registered views and SQL text."""
-    from .sql import register
-    from .workloads import graph, index
-
-    register(spark, graph(spark, sf_dir, "lattice"), {"path2": index(spark, sf_dir, "lattice", PATH2)})
-    # Positions of the stored path are centre, end, end; either end may be read as a.
-    return spark.sql(
-        "SELECT n2 AS a, n3 AS b, n1 AS c FROM ix_path2 WHERE x2 >= 0.2D AND x3 >= 0.7D AND x1 >= 0.5D "
-        "UNION ALL SELECT n3 AS a, n2 AS b, n1 AS c FROM ix_path2 WHERE x3 >= 0.2D AND x2 >= 0.7D AND x1 >= 0.5D"
-    )
+    from .sql import fragment_sql, register
+    from .workloads import REQUESTS, graph, index
+
+    ix, q = index(spark, sf_dir, "lattice", PATH2), REQUESTS["path2"].request
+    register(spark, graph(spark, sf_dir, "lattice"), {"path2": ix})
+    (f,) = request_fragments(q, (PATH2,))
+    return spark.sql(fragment_sql(ix, "ix_path2", q, f))
 
 
 def queries() -> dict[str, Query]:

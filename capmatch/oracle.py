@@ -121,6 +121,11 @@ def labelled(graph: str, shape: Shape, labels: Sequence[str] = ("cpu",)) -> str:
     return f"{fragments(graph, shape)}, t AS (SELECT {', '.join(ids)}, {', '.join(f'{x} AS x{k}' for k, x in enumerate(xs, 1))} FROM f {joins})"
 
 
+def digit_sum(x: str, cuts: str, density: int) -> str:
+    """How many of a list of cuts lie at or below x."""
+    return " + ".join(f"({x} >= {cuts}[{j}])::INT" for j in range(1, density)) or "0"
+
+
 def gridded(graph: str, shape: Shape, density: int, labels: Sequence[str] = ("cpu",)) -> str:
     """... ``cuts`` (dim, j, cut) and ``c`` (n1..nk, x1..xd, b1..bd, cell)."""
     d = shape.n_nodes * len(labels)
@@ -130,7 +135,7 @@ def gridded(graph: str, shape: Shape, density: int, labels: Sequence[str] = ("cp
         f"cuts AS (SELECT dim, j::INT AS j, x AS cut FROM ranked JOIN (SELECT unnest(range(1, {density})) AS j) ON rn = (j * cnt + {density} - 1) // {density})"
     )
     pivot = "cl AS (SELECT " + ", ".join(f"list(cut) FILTER (WHERE dim = {i}) AS c{i}" for i in range(1, d + 1)) + " FROM cuts)"
-    digit = ", ".join(f"len(list_filter(c{i}, lambda q: q <= x{i}))::SMALLINT AS b{i}" for i in range(1, d + 1))
+    digit = ", ".join(f"({digit_sum(f'x{i}', f'c{i}', density)})::SMALLINT AS b{i}" for i in range(1, d + 1))
     cell = " + ".join(f"b{i}::BIGINT * {density ** (i - 1)}" for i in range(1, d + 1))
     return f"{labelled(graph, shape, labels)}, {cuts}, {pivot}, g AS (SELECT t.*, {digit} FROM t, cl), c AS (SELECT *, {cell} AS cell FROM g)"
 

@@ -16,6 +16,7 @@ from .operators.cells import CellIndex
 from .plans import analytic, canon
 from .plans.canon import EDGE, NAMES, PATH2, PATH3, STAR3, TRIANGLE, Shape
 from .plans.model import OPS, RequestGraph
+from .sources.storage import durable
 
 Query = Callable[[SparkSession, str], DataFrame]
 #: Indexed shapes: all of up to two edges, and the triangle, which joins of smaller ones find late.
@@ -94,6 +95,27 @@ def index(spark: SparkSession, sf_dir: str, name: str, shape: Shape, density: in
     return _indexes[key]
 
 
+_trees: dict[tuple, tuple[DataFrame, DataFrame]] = {}
+
+
+def stored_tree(spark: SparkSession, sf_dir: str, name: str, shape: Shape, kind: str, density: int = DENSITY) -> tuple[DataFrame, DataFrame]:
+    """(rows with their leaf, boxes) of a tree baseline, built when first asked for, then read."""
+    key = (spark.sparkContext.applicationId, sf_dir, name, shape, kind, density)
+    if key not in _trees:
+        ix = index(spark, sf_dir, name, shape, density)
+        rows = durable((tree.build_kd if kind == "kd" else tree.build_rect)(ix), "tree")
+        _trees[key] = rows, durable(tree.boxes(rows, ix.d), "boxes")
+    return _trees[key]
+
+
+def tree_probe(kind: str) -> Query:
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        rows, box = stored_tree(spark, sf_dir, "lattice", PATH2, kind)
+        return tree.probe(rows, index(spark, sf_dir, "lattice", PATH2), needs(PATH2), box)
+
+    return run
+
+
 class Indexes(Mapping):
     """Indexes of a graph by shape, each opened when it is first needed."""
 
@@ -156,8 +178,9 @@ def _queries() -> tuple[dict[str, Query], dict[str, str]]:
         cols = ["src", "dst"]
         q[f"graph_{name}_edges"] = lambda s, d, name=name: graph(s, d, name).edges.select(*cols)
         sql[f"graph_{name}_edges"] = f"WITH {oracle.GRAPH[name]} SELECT src, dst FROM e"
-    q["graph_lattice_cut_edges"] = lambda s, d: graphs.lattice(s, d, least=1000).edges
-    sql["graph_lattice_cut_edges"] = f"WITH {oracle.GRAPH['lattice']} SELECT src, dst FROM e WHERE src < 1000 AND dst < 1000"
+    # Sizes of the sweep are thirds of the customers: 5,000, 10,000 and 15,000 at sf0.1.
+    q["graph_lattice_cut_edges"] = lambda s, d: graphs.lattice(s, d, least=graph(s, d, "lattice").nodes.count() * 2 // 3).edges
+    sql["graph_lattice_cut_edges"] = f"WITH {oracle.GRAPH['lattice']} SELECT src, dst FROM e WHERE greatest(src, dst) < (SELECT count(*) * 2 // 3 FROM customer)"
 
     # Mining.
     for shape, name in NAMES.items():
@@ -173,6 +196,9 @@ def _queries() -> tuple[dict[str, Query], dict[str, str]]:
     sql["fragments_per_shape"] = " UNION ALL ".join(f"SELECT '{x.code}' AS code, count(*) AS n FROM ({oracle.fragments('lattice', x)} SELECT * FROM f)" for x in SHAPES)
     q["shape_support"] = lambda s, d: mine.support(graph(s, d, "basket"), SHAPES).where("n >= 1000")
     sql["shape_support"] = f"SELECT * FROM ({sql['fragments_per_shape'].replace(oracle.GRAPH['lattice'], oracle.GRAPH['basket'])}) WHERE n >= 1000"
+    q["shape_counts"] = shape_counts
+    # Connected graphs by number of edges, a public integer sequence.
+    sql["shape_counts"] = "SELECT n_edges::INT AS n_edges, shapes::BIGINT AS shapes FROM (VALUES (1, 1), (2, 1), (3, 3), (4, 5), (5, 12), (6, 30), (7, 79)) c(n_edges, shapes)"
     q["shape_catalog"] = lambda s, d: s.createDataFrame([(i, x.code, x.n_nodes, x.n_edges, x.n_aut) for i, x in enumerate(canon.shapes(5), 1)], "shape_id int, code string, n_nodes int, n_edges int, n_aut int")
     q["label_tuples_path2"] = lambda s, d: mine.with_labels(mine.fragments(graph(s, d, "supply"), PATH2), PATH2, graph(s, d, "supply"))
     sql["label_tuples_path2"] = f"{oracle.labelled('supply', PATH2)} SELECT * FROM t"
@@ -217,8 +243,7 @@ def _queries() -> tuple[dict[str, Query], dict[str, str]]:
         q[f"scan_probe_{name}"] = lambda s, d, shape=shape, source=source: scan.probe(index(s, d, source, shape).table.select(*mine.positions(shape)), shape, graph(s, d, source), needs(shape))
         sql[f"scan_probe_{name}"] = want
     tree_want = sql["probe_path2"]
-    q["tree_kd_probe"] = lambda s, d: tree.probe(tree.build_kd(index(s, d, "lattice", PATH2)), index(s, d, "lattice", PATH2), needs(PATH2))
-    q["tree_rect_probe"] = lambda s, d: tree.probe(tree.build_rect(index(s, d, "lattice", PATH2)), index(s, d, "lattice", PATH2), needs(PATH2))
+    q["tree_kd_probe"], q["tree_rect_probe"] = tree_probe("kd"), tree_probe("rect")
     sql["tree_kd_probe"] = sql["tree_rect_probe"] = tree_want
     q["tree_leaf_boxes"] = lambda s, d: tree.boxes(tree.build_rect(index(s, d, "supply", EDGE)), 2)
     boxes_sql = (
@@ -245,6 +270,9 @@ def _queries() -> tuple[dict[str, Query], dict[str, str]]:
     q["candidates_sizes"] = candidates_sizes
     sql["candidates_sizes"] = _sizes_sql()
     q["candidates_bounds"] = candidates_bounds
+    sql["candidates_bounds"] = _bounds_sql()
+    q["candidates_top3"] = candidates_top
+    sql["candidates_top3"] = _top_sql()
     q["cover_cost"] = cover_cost
     sql["cover_cost"] = "SELECT round(sum(ln(n)), 6) AS cost FROM (" + _sizes_sql() + ") WHERE fragment IN ('ab_ad', 'ac_bc')"
     q["probe_batch_100"] = probe_batch
@@ -256,7 +284,12 @@ def _queries() -> tuple[dict[str, Query], dict[str, str]]:
     for name in REQUESTS:
         q[f"match_{name}"] = matching(name)
         sql[f"match_{name}"] = _all(name)
-    del sql["match_size10"]  # brute force doesn't finish; held against the level-by-level search instead
+    q["match_induced_path3"] = lambda s, d: match.match(Indexes(s, d, "lattice"), REQUESTS["path3"].request, g=graph(s, d, "lattice"), induced=True)
+    sql["match_induced_path3"] = f"{_all('path3')} WHERE NOT EXISTS (SELECT 1 FROM b WHERE (u = a AND v = c) OR (u = a AND v = d) OR (u = b AND v = d))".replace("(u = b AND", "(u = m.b AND")
+    q["match_unindexed_mem"] = lambda s, d: match.match(Indexes(s, d, "lattice"), REQUESTS["two_labels"].request, g=graph(s, d, "lattice_mem"))
+    sql["match_unindexed_mem"] = _all("two_labels")
+    q["match_many_operators"] = match_many_operators
+    sql["match_many_operators"] = _many_sql(MANY_OPS)
     for r in (5, 10, 100):
         q[f"match_r{r}"] = matching("path3", r=r)
         sql[f"match_r{r}"] = _first("path3", r)
@@ -303,6 +336,14 @@ def _queries() -> tuple[dict[str, Query], dict[str, str]]:
     sql["update_events_day1"] = _update_sql(5) + "SELECT n1, n2, n3, old_cell, new_cell, CASE WHEN old_cell = new_cell THEN 'stay' ELSE 'move' END AS event FROM h"
     q["update_touched_fragments"] = lambda s, d: day_events(s, d, 5).select("n1", "n2", "n3")
     sql["update_touched_fragments"] = _update_sql(5) + "SELECT n1, n2, n3 FROM h"
+    q["update_edge_events"] = edge_events
+    sql["update_edge_events"] = _edge_update_sql()
+    q["update_postings_touched"] = postings_touched
+    sql["update_postings_touched"] = sql["update_touched_fragments"].replace(DAY[0], MORNING[0]).replace(DAY[1], MORNING[1])
+    q["update_directory"] = lambda s, d: update.apply(memory_index(s, d, 5), day_batch(s, d), "mem", "delta").index.directory()
+    sql["update_directory"] = _update_sql(5) + ", v AS (SELECT n1, n2, n3, new_cell FROM h), a AS (SELECT coalesce(new_cell, cell) AS cell FROM c LEFT JOIN v USING (n1, n2, n3)) SELECT (cell % 5)::SMALLINT AS b1, (cell // 5 % 5)::SMALLINT AS b2, (cell // 25)::SMALLINT AS b3, cell, count(*) AS n FROM a GROUP BY cell"
+    q["tree_after_day1"] = tree_after_day
+    sql["tree_after_day1"] = _after_sql()
     for strategy in ("rewrite", "delta", "late_label"):
         q[f"match_after_day1_{strategy}"] = lambda s, d, strategy=strategy: after_day(s, d, strategy)
         sql[f"match_after_day1_{strategy}"] = _after_sql()
@@ -364,6 +405,52 @@ def candidates_bounds(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out
 
 
+def _bounds_sql() -> str:
+    """Full cells, and full or partial ones, over all readings of each fragment, brute force over the gridded rows."""
+    q, parts = REQUESTS["tailtri"].request, []
+    for shape in (EDGE, PATH2, TRIANGLE):
+        digits, sums, names = [], [], []
+        for k, f in enumerate(x for x in match.request_fragments(q, SHAPES) if x.shape == shape):
+            low, high = [], []
+            for o, nodes in enumerate(f.orientations()):
+                for i, v in enumerate(nodes, 1):
+                    digits.append(f"(SELECT count(*) FROM cuts WHERE dim = {i} AND cut <= CAST({q.need(v, 'cpu')[1]!r} AS DOUBLE)) AS q{k}_{o}_{i}")
+                each = range(1, len(nodes) + 1)
+                low.append("count(*) FILTER (WHERE " + " AND ".join(f"b{i} > q{k}_{o}_{i}" for i in each) + ")")
+                high.append("count(*) FILTER (WHERE " + " AND ".join(f"b{i} >= q{k}_{o}_{i}" for i in each) + ")")
+            sums.append(f"{' + '.join(low)} AS low{k}, {' + '.join(high)} AS high{k}")
+            names.append(f"SELECT '{f.name}' AS fragment, low{k} AS low, high{k} AS high FROM s")
+        parts.append(f"SELECT * FROM ({oracle.gridded('lattice', shape, DENSITY)}, q AS (SELECT {', '.join(digits)}), s AS (SELECT {', '.join(sums)} FROM c, q) {' UNION ALL '.join(names)})")
+    return " UNION ALL ".join(parts)
+
+
+TOP = RequestGraph.of({"a": 0.3, "b": 0.6, "c": 0.5}, "ab bc")
+
+
+def candidates_top(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The three roomiest candidates of each fragment of a path, ids joined by dashes."""
+    got = match.top_candidates(Indexes(spark, sf_dir, "lattice"), TOP, graph(spark, sf_dir, "lattice"), 3)
+    return got.select("fragment", "place", "spare", F.array_join(F.transform("ids", lambda x: x.cast("string")), "-").alias("ids"))
+
+
+def _top_sql() -> str:
+    parts = []
+    for f in match.request_fragments(TOP, SHAPES):
+        nodes = sorted(f.nodes)
+        sub = RequestGraph.of({v: TOP.need(v, "cpu")[1] for v in nodes}, list(f.edges))
+        spare = "least(" + ", ".join(f"n{v}.cpu - {TOP.need(v, 'cpu')[1]!r}::DOUBLE" for v in nodes) + ")"
+        joins = " ".join(f"JOIN n n{v} ON n{v}.id = m.{v}" for v in nodes)
+        ranked = f"k AS (SELECT concat_ws('-', {', '.join(f'm.{v}' for v in nodes)}) AS ids, round({spare}, 9) AS spare, row_number() OVER (ORDER BY round({spare}, 9) DESC, {', '.join(f'm.{v}' for v in nodes)})::INT AS place FROM m {joins})"
+        parts.append(f"SELECT '{f.name}' AS fragment, place, spare, ids FROM ({oracle.match('lattice', sub, ranked)} SELECT * FROM k WHERE place <= 3)")
+    return " UNION ALL ".join(parts)
+
+
+def shape_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Connected shapes by number of edges, as enumerated."""
+    rows = [(x.n_edges, x.code) for x in canon.shapes(7)]
+    return spark.createDataFrame(rows, "n_edges int, code string").groupBy("n_edges").agg(F.count_distinct("code").alias("shapes"))
+
+
 def cover_cost(spark: SparkSession, sf_dir: str) -> DataFrame:
     """J of the greedy cover over shapes of up to two edges."""
     stats = match.explain_stats(Indexes(spark, sf_dir, "lattice", (EDGE, PATH2)), REQUESTS["tailtri"].request)
@@ -416,10 +503,19 @@ def match_many(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("req_id", "rank", *[F.element_at("mapping", F.lit(v)).alias(v) for v in "abc"])
 
 
-def _many_sql() -> str:
+#: Requests of one structure under operators beside the usual one.
+MANY_OPS = {i: RequestGraph.of({"a": ("lt" if i % 2 else "ge", 0.2 + i / 20), "b": ("ne", 0.5), "c": ("gt" if i % 3 else "le", 0.9 - i / 20)}, "ab bc") for i in range(8)}
+
+
+def match_many_operators(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = match.match_many(Indexes(spark, sf_dir, "lattice"), MANY_OPS, 5)
+    return out.select("req_id", "rank", *[F.element_at("mapping", F.lit(v)).alias(v) for v in "abc"])
+
+
+def _many_sql(requests: Mapping[int, RequestGraph] | None = None) -> str:
     return " UNION ALL ".join(
         f"SELECT {i}::BIGINT AS req_id, rank, a, b, c FROM ({oracle.match('lattice', r, 'k AS (SELECT a, b, c, row_number() OVER (ORDER BY a, b, c)::INT AS rank FROM m)')} SELECT * FROM k WHERE rank <= 5)"
-        for i, r in MANY.items()
+        for i, r in (requests or MANY).items()
     )
 
 
@@ -438,9 +534,9 @@ def memory_graph(spark: SparkSession, sf_dir: str) -> CapacityGraph:
     return CapacityGraph(graphs.with_memory(base.nodes, old).select("id", "mem"), base.edges, ("mem",))
 
 
-def day_batch(spark: SparkSession, sf_dir: str) -> DataFrame:
+def day_batch(spark: SparkSession, sf_dir: str, span: tuple[str, str] = DAY) -> DataFrame:
     at = F.col("ts")
-    return graphs.label_trace(spark, sf_dir).where((at >= F.lit(DAY[0]).cast("timestamp_ntz")) & (at < F.lit(DAY[1]).cast("timestamp_ntz")))
+    return graphs.label_trace(spark, sf_dir).where((at >= F.lit(span[0]).cast("timestamp_ntz")) & (at < F.lit(span[1]).cast("timestamp_ntz")))
 
 
 def memory_index(spark: SparkSession, sf_dir: str, density: int) -> CellIndex:
@@ -454,11 +550,58 @@ def day_events(spark: SparkSession, sf_dir: str, density: int) -> DataFrame:
     return update.events(memory_index(spark, sf_dir, density), update.newest(day_batch(spark, sf_dir)), "mem")
 
 
+MORNING = ("2024-01-11", "2024-01-11 02:00:00")
+
+
+def postings_touched(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Fragments that two hours of updates touch, found through node postings."""
+    ix, g = memory_index(spark, sf_dir, 5), memory_graph(spark, sf_dir)
+    key = (spark.sparkContext.applicationId, sf_dir, "postings")
+    if key not in _postings:
+        _postings[key] = update.Postings.store(ix.table.select(*ix.ids), PATH2)
+    batch = update.newest(day_batch(spark, sf_dir, MORNING))
+    return update.touched(ix, batch, "mem", _postings[key], g).select(*ix.ids)
+
+
+_postings: dict[tuple, update.Postings] = {}
+
+
+def edge_events(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Stays and moves when every basket link whose first part number is even loses a tenth of its bandwidth."""
+    g, ix = graph(spark, sf_dir, "basket"), index(spark, sf_dir, "basket", EDGE)
+    batch = g.edges.where("src % 2 = 0").select("src", "dst", (F.col("bw") - 0.1).alias("value"), F.lit(0).alias("ts"), F.lit(0).alias("seq"))
+    return update.events(ix, update.newest(batch), "bw")
+
+
+def _edge_update_sql() -> str:
+    """The edge's label is the third dimension, after those of its ends."""
+    labelled = oracle.labelled("basket", EDGE) + ", t3 AS (SELECT t.*, e.bw AS x3 FROM t JOIN e ON e.src = n1 AND e.dst = n2)"
+    melt = " UNION ALL ".join(f"SELECT {i} AS dim, x{i} AS x FROM t3" for i in (1, 2, 3))
+    cuts = f"melt AS ({melt}), ranked AS (SELECT dim, x, row_number() OVER (PARTITION BY dim ORDER BY x) AS rn, count(*) OVER (PARTITION BY dim) AS cnt FROM melt), cuts AS (SELECT dim, x AS cut FROM ranked JOIN (SELECT unnest(range(1, 5)) AS j) ON rn = (j * cnt + 4) // 5)"
+    lists = "cl AS (SELECT " + ", ".join(f"list(cut) FILTER (WHERE dim = {i}) AS c{i}" for i in (1, 2, 3)) + " FROM cuts)"
+    a, b, c = (f"({oracle.digit_sum(f'x{i}', f'c{i}', 5)})::BIGINT" for i in (1, 2, 3))
+    new = f"({oracle.digit_sum('(x3 - 0.1::DOUBLE)', 'c3', 5)})::BIGINT"
+    return f"{labelled}, {cuts}, {lists}, h AS (SELECT n1, n2, {a} + {b} * 5 + {c} * 25 AS old_cell, {a} + {b} * 5 + {new} * 25 AS new_cell FROM t3, cl WHERE n1 % 2 = 0) SELECT *, CASE WHEN old_cell = new_cell THEN 'stay' ELSE 'move' END AS event FROM h"
+
+
+def tree_after_day(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The request of the update day through the median tree, after each touched fragment was deleted and inserted."""
+    ix = memory_index(spark, sf_dir, 5)
+    fresh = durable(update.recelled(ix, update.touched(ix, update.newest(day_batch(spark, sf_dir)), "mem")), "touched")
+    rows = tree.median_tree(ix, 256).updated(fresh).rows
+    (f,) = match.request_fragments(AFTER, (PATH2,))
+    box, parts = durable(tree.boxes(rows, ix.d), "boxes"), None
+    for names in f.orientations():
+        got = tree.probe(rows, ix, search.needs_of(ix, AFTER, names), box).toDF(*names).select(*AFTER.nodes)
+        parts = got if parts is None else parts.unionByName(got)
+    return parts
+
+
 AFTER = RequestGraph.of({"a": 0.9, "b": 0.95, "c": 0.9}, "ca cb", "mem")
 
 
 def after_day(spark: SparkSession, sf_dir: str, strategy: str) -> DataFrame:
-    new = update.apply(memory_index(spark, sf_dir, 5), day_batch(spark, sf_dir), "mem", strategy).index
+    new = update.apply(memory_index(spark, sf_dir, 5), day_batch(spark, sf_dir), "mem", strategy, memory_graph(spark, sf_dir)).index
     return match.match({PATH2: new}, AFTER)
 
 
@@ -468,7 +611,7 @@ oracle.GRAPH["memory_after"] = f"{MEMORY}, n AS (SELECT c_custkey AS id, coalesc
 
 
 def _update_sql(density: int) -> str:
-    digit = ", ".join(f"len(list_filter(c{i}, lambda q: q <= y{i}))::BIGINT AS a{i}" for i in (1, 2, 3))
+    digit = ", ".join(f"({oracle.digit_sum(f'y{i}', f'c{i}', density)})::BIGINT AS a{i}" for i in (1, 2, 3))
     return (
         oracle.gridded("memory", PATH2, density, ("mem",))
         + ", y AS (SELECT c.*, coalesce(u1.value, x1) AS y1, coalesce(u2.value, x2) AS y2, coalesce(u3.value, x3) AS y3 FROM c LEFT JOIN day u1 ON u1.id = n1 LEFT JOIN day u2 ON u2.id = n2 LEFT JOIN day u3 ON u3.id = n3 WHERE u1.id IS NOT NULL OR u2.id IS NOT NULL OR u3.id IS NOT NULL), "

@@ -136,7 +136,7 @@ def test_keyed_plans_have_no_nested_loop_or_python(spark, small):
 def test_updates_equal_a_rebuild(spark, small, strategy):
     g = w.memory_graph(spark, small)
     ix = w.memory_index(spark, small, 5)
-    done = update.apply(ix, w.day_batch(spark, small), "mem", strategy)
+    done = update.apply(ix, w.day_batch(spark, small), "mem", strategy, w.memory_graph(spark, small))
     batch = update.newest(w.day_batch(spark, small)).withColumnRenamed("value", "new")
     nodes = g.nodes.join(batch, "id", "left").select("id", F.coalesce("new", "mem").alias("mem"))
     fresh = mine.with_labels(mine.fragments(g, PATH2), PATH2, CapacityGraph(nodes, g.edges, ("mem",)))
@@ -169,11 +169,148 @@ def test_stay_is_still_visible(spark):
     batch = spark.createDataFrame([(0, 0.9, "2024-01-01", 1)], "id long, value double, ts string, seq long")
     q = RequestGraph.of({"a": 0.8, "b": 0.2}, "ab")
     for strategy in ("rewrite", "delta", "late_label"):
-        done = update.apply(ix, batch, "cpu", strategy)
+        done = update.apply(ix, batch, "cpu", strategy, CapacityGraph(nodes, edges))
         assert [r["event"] for r in done.changes.collect()] == ["stay"]
         assert rows(match.match({EDGE: done.index}, q)) == [(0, 1)]
 
 
+def test_batches_in_a_row(spark, small):
+    """Two batches through one delta: rows, directory and compacted files as after a rebuild; postings find the same."""
+    g, ix = w.memory_graph(spark, small), w.memory_index(spark, small, 5)
+    postings = update.Postings.store(ix.table.select(*ix.ids), PATH2)
+    second = spark.createDataFrame([(i, (i * 37 % 100) / 100, "2024-01-13", i) for i in range(0, 150, 11)], "id long, value double, ts string, seq long")
+    for step, batch in enumerate((w.day_batch(spark, small), second)):
+        small_batch = update.newest(batch)
+        through = update.touched(ix, small_batch, "mem", postings, g)
+        assert "n1" in through.columns and rows(through) == rows(update.touched(ix, small_batch, "mem"))
+        done = update.apply(ix, batch, "mem", "delta", g, postings)
+        g = update.relabelled_graph(g, small_batch, "mem")
+        want = cells.with_cells(mine.with_labels(mine.fragments(g, PATH2), PATH2, g), ix.cuts)
+        ix = done.index
+        assert rows(ix.table.select(*want.columns)) == rows(want)
+        counted = CellIndex(ix.shape, ix.table, ix.cuts, ix.dims).directory()
+        assert rows(ix.directory()) == rows(counted) and ix.base is not None
+        assert rows(search.probe(ix, [("le", 0.9)] * 3)) == rows(search.probe(ix, [("le", 0.9)] * 3, "scan"))
+    assert rows(update.compact(ix).table.select(*want.columns)) == rows(want)
+    plan = postings.of([3, 7])._jdf.queryExecution().executedPlan().toString()
+    assert "PartitionFilters: [part" in plan and "PushedFilters: [In(id" in plan or "In(id" in plan
+
+
+def test_postings_are_not_used_for_large_batches(spark, small, monkeypatch):
+    ix, g = w.memory_index(spark, small, 5), w.memory_graph(spark, small)
+    monkeypatch.setattr(update, "LISTED_IDS", 2)
+    batch = update.newest(w.day_batch(spark, small))
+    assert rows(update.touched(ix, batch, "mem", update.Postings(PATH2, None), g)) == rows(update.touched(ix, batch, "mem"))
+
+
+def test_late_labels_are_read_for_ties_only(spark, small):
+    g, ix = w.memory_graph(spark, small), w.memory_index(spark, small, 5)
+    done = update.apply(ix, w.day_batch(spark, small), "mem", "late_label", g)
+    for needs in ([("le", 0.9)] * 3, [("le", 0.95), None, ("ge", 0.97)], [("eq", 1.0), ("ne", 1.0), None]):
+        assert rows(done.late.probe(needs)) == rows(search.probe(done.index, needs, "scan"))
+    assert not set(done.late.placed.columns) & {"x1", "x2", "x3"}
+
+
+def test_edge_label_updates(spark, small):
+    g = w.graph(spark, small, "basket")
+    ix = cells.build(g, PATH2, 5).stored()
+    some = g.edges.where("src % 3 = 0")
+    batch = some.select(F.col("dst").alias("src"), F.col("src").alias("dst"), F.lit(0.81).alias("value"), F.lit("2024-01-01").alias("ts"), F.col("src").alias("seq"))
+    g2 = update.relabelled_graph(g, update.newest(batch), "bw")
+    assert g2.edges.where("bw = 0.81").count() >= some.count()
+    want = cells.with_cells(mine.with_labels(mine.fragments(g2, PATH2), PATH2, g2), ix.cuts)
+    for strategy in ("rewrite", "delta", "late_label"):
+        done = update.apply(ix, batch, "bw", strategy, g)
+        assert rows(done.index.table.select(*want.columns)) == rows(want)
+    with pytest.raises(ValueError):
+        update.touched(ix, batch, "mem")
+
+
+def test_a_tree_that_takes_updates(spark, small):
+    ix = w.memory_index(spark, small, 5)
+    grown = tree.median_tree(ix, 16)
+    fresh = update.recelled(ix, update.touched(ix, update.newest(w.day_batch(spark, small)), "mem"))
+    after = update.apply(ix, w.day_batch(spark, small), "mem", "delta").index
+    new = grown.updated(fresh)
+    assert grown.rows.select("leaf").distinct().count() > 600  # leaves are as many as the rows need
+    assert rows(new.rows.select(*ix.ids, "x1", "x2", "x3")) == rows(after.table.select(*ix.ids, "x1", "x2", "x3"))
+    needs = [("le", 0.9), ("le", 0.95), ("ge", 0.2)]
+    assert rows(tree.probe(new.rows, after, needs)) == rows(search.probe(after, needs))
+    assert rows(new.placed(new.rows.drop("leaf")).select(*ix.ids, "leaf")) == rows(new.rows.select(*ix.ids, "leaf"))
+
+
+def test_planning_reads_partial_cells_only(spark, small):
+    ix, q = w.Indexes(spark, small, "lattice"), w.REQUESTS["tailtri"].request
+    parts = match.request_fragments(q, ix)
+    exact = search.sizes(ix, q, parts)
+    assert exact == search.sizes(ix, q, parts, check="scan") == search.sizes(ix, q, parts, check="plain")
+    assert exact == {f: search.candidates(ix[f.shape], q, f).count() for f in parts}
+    f = parts[-1]
+    index = ix[f.shape]
+    seen = search.partial(index, search.needs_of(index, q, f.orientations()[0]))
+    for names in f.orientations()[1:]:
+        seen = seen | search.partial(index, search.needs_of(index, q, names))
+    plan = index.table.where(seen)._jdf.queryExecution().executedPlan().toString()
+    assert "PartitionFilters: [" in plan and "(b1" in plan.split("PartitionFilters: [")[1][:200] and "GreaterThanOrEqual(b2" in plan
+    assert "cells" not in index.directory().inputFiles()[0].rsplit("/", 2)[1]  # its own small file
+
+
+def test_needs_on_labels_outside_the_index(spark, small):
+    ix, g = w.Indexes(spark, small, "lattice"), w.graph(spark, small, "lattice_mem")
+    q = RequestGraph.of({"a": {"cpu": 0.5, "mem": 0.9}, "b": {"cpu": 0.4}, "c": {"mem": ("lt", 0.95)}}, "ab bc")
+    with pytest.raises(ValueError):
+        match.match(ix, q).collect()
+    with pytest.raises(ValueError):
+        match.match_many(ix, {1: q}, 5)
+    assert rows(match.match(ix, q, g=g)) == rows(backtrack.levelwise(g, q)) != []
+    bw = RequestGraph.of({"a": 0.5, "b": 0.5}, "ab", edge_needs={("a", "b"): 99})
+    with pytest.raises(ValueError):
+        match.match(ix, bw, g=g).collect()
+    basket = w.graph(spark, small, "basket")
+    bare = {EDGE: cells.build(CapacityGraph(basket.nodes, basket.edges.select("src", "dst")), EDGE, 5)}
+    high = RequestGraph.of({"a": 0.3, "b": 0.3, "c": 0.1}, "ab bc", edge_needs={("a", "b"): 0.9})
+    assert rows(match.match(bare, high, g=basket)) == rows(backtrack.levelwise(basket, high)) != []
+
+
+def test_many_requests_with_any_operator(spark, small):
+    ix = w.Indexes(spark, small, "lattice")
+    asked = {1: RequestGraph.of({"a": ("lt", 0.5), "b": ("ge", 0.4), "c": ("ne", 0.7)}, "ab bc"), 2: RequestGraph.of({"a": ("lt", 0.8), "b": ("ge", 0.6), "c": ("ne", 0.1)}, "ab bc")}
+    asked |= {3: RequestGraph.of({"a": ("gt", 0.3), "b": 0.9}, "ab"), 4: RequestGraph.of({"a": 0.9, "b": {}}, "ab"), 5: RequestGraph.of({"a": 0.6, "b": 0.7, "c": 0.8, "d": 0.2}, "ab bc ca ad")}
+    got = match.match_many(ix, asked, 10**6).collect()
+    for i, q in asked.items():
+        assert sorted(tuple(r["mapping"][v] for v in q.nodes) for r in got if r["req_id"] == i) == rows(match.match(ix, q)) != []
+
+
+def test_early_stop(spark, small):
+    ix, g = w.Indexes(spark, small, "lattice"), w.graph(spark, small, "lattice")
+    for name in ("path3", "size7_k4tail", "no_result"):
+        q = w.REQUESTS[name].request
+        everything = set(rows(match.match(ix, q)))
+        for r in (5, 10**6):
+            for got in (rows(match.match(ix, q, r=r, order="any")), rows(backtrack.levelwise(g, q, r, "any"))):
+                assert set(got) <= everything and len(got) == len(set(got)) == min(r, len(everything))
+    q = w.REQUESTS["cycle4"].request
+    distinct = match.match(ix, q, r=4, order="any", distinct=True)
+    assert distinct.count() == 4 and match.distinct_subgraphs(distinct, q).count() == 4
+
+
+def test_induced_matches(spark, small):
+    ix, g, q = w.Indexes(spark, small, "lattice"), w.graph(spark, small, "lattice"), w.REQUESTS["path3"].request
+    edges = {tuple(sorted(r)) for r in rows(g.edges.select("src", "dst"))}
+    want = [m for m in rows(match.match(ix, q)) if not any(tuple(sorted((m[i], m[j]))) in edges for i, j in ((0, 2), (0, 3), (1, 3)))]
+    assert rows(match.match(ix, q, g=g, induced=True)) == want != rows(match.match(ix, q))
+
+
+def test_top_candidates(spark, small):
+    ix, g, q = w.Indexes(spark, small, "lattice"), w.graph(spark, small, "lattice"), w.REQUESTS["tailtri"].request
+    got = match.top_candidates(ix, q, g, 3).collect()
+    cpu = dict(rows(g.nodes))
+    for f in match.request_fragments(q, ix):
+        nodes = sorted(f.nodes)
+        every = sorted((-round(min(cpu[x] - q.need(v, "cpu")[1] for v, x in zip(nodes, m)), 9), list(m)) for m in rows(search.candidates(ix[f.shape], q, f)))
+        assert [(-r["spare"], r["ids"]) for r in sorted(got, key=lambda r: r["place"]) if r["fragment"] == f.name] == every[:3]
+
+
 def test_drift_check(spark, small):
     ix = w.memory_index(spark, small, 5)
     assert not update.needs_rebuild(w.index(spark, small, "lattice", PATH2), 2.0)
@@ -183,8 +320,17 @@ def test_drift_check(spark, small):
 
 def test_approximate_cuts_are_near(spark, medium):
     ix = w.index(spark, medium, "lattice", PATH2)
-    exact, approx = (cells.cut_lists(cells.cuts(ix.table, 3, 25, m), 3) for m in ("exact", "approx"))
-    assert all(abs(a - b) < 0.01 for x, y in zip(exact, approx) for a, b in zip(x, y))
+    exact = cells.cut_lists(cells.cuts(ix.table, 3, 25), 3)
+    for method in ("approx", "kll"):
+        near = cells.cut_lists(cells.cuts(ix.table, 3, 25, method), 3)
+        assert all(len(x) == len(y) and abs(a - b) < 0.01 for x, y in zip(exact, near) for a, b in zip(x, y))
+
+
+def test_exact_cuts_of_labels_outside_the_unit_range(spark):
+    values = [(i, float(x)) for i, x in enumerate([-50, 7, 7, 7, 1e6, 3, -2, 0, 11, 12, 13, 14])]
+    got = {(r["j"], r["cut"]) for r in cells.cuts(spark.createDataFrame(values, "n1 long, x1 double"), 1, 4).collect()}
+    ranked = sorted(x for _, x in values)
+    assert got == {(j, ranked[-(-j * len(ranked) // 4) - 1]) for j in (1, 2, 3)}
 
 
 def test_trees_find_what_the_grid_finds(spark, small):

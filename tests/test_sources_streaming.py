@@ -65,7 +65,7 @@ def batches(spark, small, path):
 
 def test_stream_keeps_the_index_fresh(spark, small, tmp_path):
     path = batches(spark, small, str(tmp_path / "in"))
-    kept = stream.MaintainedIndex(w.memory_index(spark, small, 5))
+    kept = stream.MaintainedIndex.open(w.memory_index(spark, small, 5), str(tmp_path / "kept"))
     answers = []
     q = w.AFTER
     kept.watchers.append(stream.watch(q, w.memory_graph(spark, small), answers))
@@ -85,6 +85,67 @@ def test_stream_keeps_the_index_fresh(spark, small, tmp_path):
     before = kept.index
     kept(spark.createDataFrame([(1, 0.5, None, 1)], "id long, value double, ts timestamp, seq long"), 3)
     assert kept.index is before and json.loads(kept.manifest())["version"] == 3
+    again = stream.MaintainedIndex.open(w.memory_index(spark, small, 5), str(tmp_path / "kept"))
+    assert again.version == 3 and again.log == kept.log and rows(again.index.table.select(*want.columns)) == rows(want)
+
+
+@pytest.mark.parametrize("strategy,compact_at", [("delta", 9.0), ("delta", 0.0), ("rewrite", 0.5)])
+def test_restart_loses_and_repeats_nothing(spark, small, tmp_path, strategy, compact_at):
+    """The driver stops after two of four batches, once before its commit; a new one goes on from the manifest."""
+    import os
+
+    batches(spark, small, str(tmp_path / "in"))
+    initial, folder = w.memory_index(spark, small, 5), str(tmp_path / "kept")
+    frames = [graphs_trace(spark, f"{tmp_path}/in/d{k}") for k in range(4)]
+    whole = stream.MaintainedIndex.open(initial, str(tmp_path / "whole"), strategy=strategy, compact_at=compact_at)
+    for k, frame in enumerate(frames):
+        whole(frame, k)
+    first = stream.MaintainedIndex.open(initial, folder, strategy=strategy, compact_at=compact_at)
+    first(frames[0], 0)
+    first(frames[1], 1)
+
+    def crash():
+        raise RuntimeError("lost")
+
+    first._commit = crash
+    with pytest.raises(RuntimeError):
+        first(frames[2], 2)
+    second = stream.MaintainedIndex.open(initial, folder, strategy=strategy, compact_at=compact_at)
+    assert second.version == 1
+    for k, frame in enumerate(frames):  # the stream replays from where its checkpoint stands, or earlier
+        second(frame, k)
+    columns = whole.index.table.columns
+    assert second.version == 3 and second.log == whole.log
+    assert rows(second.index.table.select(*columns)) == rows(whole.index.table.select(*columns))
+    assert rows(second.index.directory()) == rows(whole.index.directory())
+    versions = [v for v in os.listdir(folder) if v.startswith("v") and os.listdir(f"{folder}/{v}")]
+    assert len(versions) <= 4 and os.path.exists(f"{folder}/manifest.json")
+
+
+def graphs_trace(spark, path):
+    e = spark.read.parquet(path)
+    return e.select((F.col("user_id") * 10 + F.col("event_id") % 10).alias("id"), (1 - F.least("value", F.lit(500.0)) / 500).alias("value"), F.col("ts").cast("timestamp").alias("ts"), F.col("event_id").alias("seq"))
+
+
+def test_stream_joins(spark, small, tmp_path):
+    path = batches(spark, small, str(tmp_path / "in"))
+    up = stream.read_updates(spark, path)
+    ix = w.memory_index(spark, small, 5)
+    postings = mine.node_postings(ix.table.select(*ix.ids), PATH2).drop("pos")
+    requests = spark.createDataFrame([(k, k * 7 % 150) for k in range(40)], "req_id long, id long").withColumn("asked", F.expr("timestamp'2024-01-11 00:00:00' + make_interval(0, 0, 0, 0, req_id * 2)"))
+    requests.write.parquet(str(tmp_path / "req"))
+    asked = spark.readStream.schema(requests.schema).parquet(str(tmp_path / "req"))
+    frames = {"touching": stream.touching(up, postings), "after": stream.asked_after(up, asked, "12 hours", "30 days")}
+    got = {}
+    for name, df in frames.items():
+        q = df.writeStream.format("memory").queryName(name).outputMode("append").option("checkpointLocation", str(tmp_path / name)).trigger(availableNow=True).start()
+        q.awaitTermination(240)
+        assert q.exception() is None
+        got[name] = rows(spark.table(name))
+    trace = graphs_trace(spark, path)
+    assert got["touching"] == rows(trace.join(postings, "id").select("seq", "ts", "value", "n1", "n2", "n3")) != []
+    near = requests.join(trace.withColumnRenamed("id", "node"), (F.col("id") == F.col("node")) & (F.col("ts") <= F.col("asked")) & (F.col("ts") > F.col("asked") - F.expr("INTERVAL 12 HOURS")))
+    assert got["after"] == rows(near.select("req_id", "id", "asked", "value", "ts", "seq")) != []
 
 
 def test_latest_state_and_windows(spark, small, tmp_path):
