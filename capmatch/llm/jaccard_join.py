@@ -190,7 +190,8 @@ def _set_rows(k: int):
 
 
 def _verified(percent: int):
-    """Links between the queries and the members of one target."""
+    """For each query of a target that links to any of its members, the first such member here: a target is connected
+    already, so one link joins the query to all of it."""
 
     def links(queries: pa.Table, members: pa.Table) -> pa.Table:
         found_q, found_x = [], []
@@ -204,8 +205,9 @@ def _verified(percent: int):
                 at = np.minimum(np.searchsorted(s, flat), len(s) - 1)
                 shared = np.add.reduceat((s[at] == flat).astype(np.int64), start)
                 hit = (100 * shared >= percent * (len(s) + size - shared)) & (x != q)
-                found_q += [q] * int(hit.sum())
-                found_x += x[hit].tolist()
+                if hit.any():
+                    found_q.append(q)
+                    found_x.append(int(x[hit.argmax()]))
         return pa.table({"q": pa.array(found_q, pa.int64()), "x": pa.array(found_x, pa.int64())})
 
     return links
@@ -217,7 +219,8 @@ def shuffled(side: DataFrame) -> DataFrame:
 
 
 def _verify(wanted: DataFrame, members: DataFrame, docs: DataFrame, k: int, percent: int) -> DataFrame:
-    """Links (q, x) among ``wanted`` (q, t) and ``members`` (t, x), on whole sets, as a written table.
+    """Links (q, x) among ``wanted`` (q, t) and ``members`` (t, x), on whole sets, as a written table: one at most for
+    each query, target and chunk.
 
     Each side of a target is cut into chunks of CHUNK_SHINGLES by a hash of the id, and
     every chunk of one side meets every chunk of the other: a large target is spread

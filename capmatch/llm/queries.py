@@ -63,6 +63,22 @@ def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity.toxicity_score(docs, model).select("doc_id", held.alias("held_out"), "score", "predicted")
 
 
+def base_op3(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Of the quality rules what SQL can say: the measures and the base verdict."""
+    return op3_quality_rules(spark, sf_dir).drop("kept", "quality", "votes")
+
+
+def base_op6(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Of the mix: sizes and targets."""
+    return op6_mixing(spark, sf_dir).select("doc_id", "size", "source_size", F.round("target", 6).alias("target"))
+
+
+def base_op9(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Of the URL filter: hosts, paths and rules; the verdict where a rule gives it."""
+    out = op9_url_filter(spark, sf_dir)
+    return out.select("page_id", "host", "path", "rule", F.when(F.col("rule").isNotNull(), F.col("verdict")).alias("ruled"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_license_scan": op1_license_scan,
@@ -75,6 +91,9 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op8_decontaminate": op8_decontaminate,
         "op9_url_filter": op9_url_filter,
         "op10_toxicity": op10_toxicity,
+        "base_op3_quality_rules": base_op3,
+        "base_op6_mixing": base_op6,
+        "base_op9_url_filter": base_op9,
     }
 
 
