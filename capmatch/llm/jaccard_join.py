@@ -1,13 +1,15 @@
 """N-gram Jaccard join with a token-group matrix.
 
 Documents are sets of hashed word shingles. Equal sets are one class. Classes whose
-min-hashes agree are verified against one centre each, and the components of these
-verified links are the groups: a group is connected already, so nothing inside it is
-compared again. The token-group matrix holds the union of each group's prefix tokens;
-a class is counted against the groups that share its prefix tokens, the count bounds
-the overlap with any member, and only groups that can still reach the threshold are
-opened and verified on whole sets. Whatever the min-hashes missed is found here, so the
-result is exact.
+min-hashes agree are verified against one centre each, and every class joins the group of
+the centre that it is most like, verified or not: a group is a neighbourhood, near copies
+and near misses together. The token-group matrix holds the union of each group's prefix
+tokens; a class is counted against the groups that share its prefix tokens (its own: those
+that another member has), the count bounds the overlap with any member, and only groups
+that can still reach the threshold are opened and verified on whole sets. Whatever the
+min-hashes missed is found here, so the result is exact. Rows stay linear in a large group:
+a class opens groups, not members, and of the links between two chunks only a spanning
+forest is returned, which is all that components need.
 
 Prefixes: two sets with similarity t or more share one of the n - ceil(t n) + 1 first
 tokens of either in any common order. The order puts widely used tokens last, so that
@@ -37,6 +39,8 @@ from ..shipping import ship
 from .common import durable, skew_join, spent
 
 SKETCH = 8
+#: Equal min-hashes from which a class is verified against a centre, and from which it may join the centre's group.
+LINKED, ALIKE = 4, 3
 #: Tokens put last in the order by their own frequency: bound of what is broadcast, and the least count that matters.
 COMMON_TOKENS, COMMON_FROM = 250_000, 16
 #: Shingles of the sets that one verification task holds on either side.
@@ -190,8 +194,8 @@ def _set_rows(k: int):
 
 
 def _verified(percent: int):
-    """For each query of a target that links to any of its members, the first such member here: a target is connected
-    already, so one link joins the query to all of it."""
+    """Links between the queries and the members of one target: a spanning forest of them. A member that a query is
+    connected with already isn't compared with it."""
 
     def links(queries: pa.Table, members: pa.Table) -> pa.Table:
         found_q, found_x = [], []
@@ -199,15 +203,24 @@ def _verified(percent: int):
             sets = members["set"].combine_chunks()
             x, size = members["id"].to_numpy(), np.diff(sets.offsets.to_numpy())
             flat = sets.flatten().to_numpy().view(np.uint64)
-            start = np.cumsum(size) - size
+            label, place = np.arange(len(x)), {int(v): i for i, v in enumerate(x)}
             for q, own in zip(queries["id"].to_pylist(), queries["set"].combine_chunks(), strict=True):
                 s = own.values.to_numpy(zero_copy_only=False).view(np.uint64)
-                at = np.minimum(np.searchsorted(s, flat), len(s) - 1)
-                shared = np.add.reduceat((s[at] == flat).astype(np.int64), start)
-                hit = (100 * shared >= percent * (len(s) + size - shared)) & (x != q)
-                if hit.any():
-                    found_q.append(q)
-                    found_x.append(int(x[hit.argmax()]))
+                at = place.get(q)
+                todo = (100 * size >= percent * len(s)) & (percent * size <= 100 * len(s))
+                if at is not None:
+                    todo &= label != label[at]
+                if not todo.any():
+                    continue
+                n, elements = size[todo], flat if todo.all() else flat[np.repeat(todo, size)]
+                near = np.minimum(np.searchsorted(s, elements), len(s) - 1)
+                shared = np.add.reduceat((s[near] == elements).astype(np.int64), np.cumsum(n) - n)
+                hit = np.flatnonzero(todo)[100 * shared >= percent * (len(s) + n - shared)]
+                joined, first = np.unique(label[hit], return_index=True)
+                found_q += [q] * len(first)
+                found_x += x[hit[first]].tolist()
+                if len(joined):
+                    label[np.isin(label, joined)] = label[at] if at is not None else joined[0]
         return pa.table({"q": pa.array(found_q, pa.int64()), "x": pa.array(found_x, pa.int64())})
 
     return links
@@ -219,8 +232,8 @@ def shuffled(side: DataFrame) -> DataFrame:
 
 
 def _verify(wanted: DataFrame, members: DataFrame, docs: DataFrame, k: int, percent: int) -> DataFrame:
-    """Links (q, x) among ``wanted`` (q, t) and ``members`` (t, x), on whole sets, as a written table: one at most for
-    each query, target and chunk.
+    """Links (q, x) among ``wanted`` (q, t) and ``members`` (t, x), on whole sets, as a written table: those
+    that connect what is linked.
 
     Each side of a target is cut into chunks of CHUNK_SHINGLES by a hash of the id, and
     every chunk of one side meets every chunk of the other: a large target is spread
@@ -276,26 +289,28 @@ def jaccard_components(docs: DataFrame, text: str = "text", doc_id: str = "doc_i
     keyed = classes.select("rep", "n", "sketch", F.posexplode("sketch").alias("r", "m"))
     centres = keyed.groupBy("r", "m").agg(F.min(F.struct("rep", "n", "sketch")).alias("centre"), F.count("*").alias("size")).where("size > 1")
     near = skew_join(keyed, centres, ["r", "m"], "size")
-    alike = F.size(F.filter(F.zip_with("sketch", F.col("centre.sketch"), lambda a, b: a == b), lambda x: x))
-    near = near.where((F.col("rep") != F.col("centre.rep")) & _compatible(F.col("n"), F.col("centre.n"), F.col("centre.n"), percent) & (alike >= SKETCH // 2))
-    stars = durable(near.select(F.col("rep").alias("q"), F.col("centre.rep").alias("t")).distinct(), "stars")
+    alike = F.size(F.filter(F.zip_with("sketch", F.col("centre.sketch"), lambda a, b: a == b), lambda x: x)).alias("alike")
+    near = near.where((F.col("rep") != F.col("centre.rep")) & _compatible(F.col("n"), F.col("centre.n"), F.col("centre.n"), percent))
+    near = durable(near.select(F.col("rep").alias("q"), F.col("centre.rep").alias("t"), alike).where(F.col("alike") >= ALIKE).distinct(), "near")
+    stars = near.where(F.col("alike") >= LINKED).select("q", "t")
     links = _verify(stars, stars.select("t").distinct().withColumn("x", F.col("t")), body, k, percent)
-    groups = components(links, "q", "x")
+    groups = near.groupBy(F.col("q").alias("id")).agg(F.max_by("t", F.struct("alike", -F.col("t"))).alias("root"))
 
     # The matrix: prefix tokens of the classes, united by group.
     hot_level = int(np.log2(max(HOT_CLASSES, classes.count() / HOT_PART)))
     prefixes = body.mapInArrow(_prefix_rows(k, percent, shared, hot_level), "id bigint, n bigint, n_common int, prefix array<bigint>, deals array<bigint>")
-    reps = classes.select(F.col("rep").alias("id")).distinct().join(groups.withColumnRenamed("node", "id"), "id", "left")
+    reps = classes.select(F.col("rep").alias("id")).distinct().join(groups, "id", "left")
     members = durable(reps.select("id", F.coalesce("root", "id").alias("g")), "members")
     weighed = members.join(members.groupBy("g").agg(F.count("*").alias("size")), "g")
     prefixes = durable(prefixes.join(shuffled(weighed), "id"), "prefixes")
     own = ["id", "g", "size", "n", "n_common"]
     tokens = prefixes.select(*own, F.size("prefix").alias("p"), F.posexplode(F.arrays_zip("prefix", "deals")).alias("pos", "t"))
     tokens = tokens.select(*own, "p", "pos", F.col("t.prefix").alias("token"), F.col("t.deals").cast("int").alias("deals"))
-    united = [F.first("size").alias("other_size"), F.min("n").alias("low"), F.max("n").alias("high"), F.min("pos").alias("other_pos")]
+    united = [F.first("size").alias("other_size"), F.count("*").alias("holders"), F.min("n").alias("low"), F.max("n").alias("high"), F.min("pos").alias("other_pos")]
     # Of two groups the smaller one asks and the larger one answers with its union: one row a token, however many members.
+    # A member asks its own group by tokens that another one has, too.
     n = F.col("n")
-    asks = F.struct("size", "g") < F.struct(F.col("other_size").alias("size"), F.col("other").alias("g"))
+    asks = (F.struct("size", "g") < F.struct(F.col("other_size").alias("size"), F.col("other").alias("g"))) | ((F.col("g") == F.col("other")) & (F.col("holders") > 1))
     least_size, most_size = F.greatest(F.col("low"), F.ceil(percent * n / 100)), F.least(F.col("high"), F.floor(100 * n / F.lit(percent)))
     # The first token that two linked sets share stands early in both, for what stands before it isn't shared. A
     # common token counts only where it can be that first one; `needed` allows for those that are left out.
@@ -314,13 +329,12 @@ def jaccard_components(docs: DataFrame, text: str = "text", doc_id: str = "doc_i
     rest = lambda size: F.floor(F.ceil(percent * size / F.lit(100)) - 1)
     needed = F.least(_overlap(n, least_size, percent) - rest(n), _overlap(n, most_size, percent) - rest(most_size) - 2) - F.col("n_common")
     opened = durable(met.where(F.col("met") >= needed).select("q", "g"), "opened")
-    spent(prefixes, stars, links)
+    spent(prefixes, near)
     inside = opened.select("g").distinct().join(members, "g").select(F.col("g").alias("t"), F.col("id").alias("x"))
     more = _verify(opened.select("q", F.col("g").alias("t")), inside, body, k, percent)
-    name = lambda side: members.select(F.col("id").alias(side), F.col("g").alias(f"g{side}"))
-    joined = components(more.join(name("q"), "q").join(name("x"), "x"), "gq", "gx")
+    joined = components(links.unionByName(more), "q", "x")
 
-    named = members.join(joined.withColumnRenamed("node", "g"), "g", "left").select(F.col("id").alias("rep"), F.coalesce("root", "g").alias("component"))
+    named = members.join(joined.withColumnRenamed("node", "id"), "id", "left").select(F.col("id").alias("rep"), F.coalesce("root", "id").alias("component"))
     found = durable(classes.drop("sketch").join(named, "rep"), "found")
     out = skew_join(ids.drop("sketch"), found.where("n > 0"), key, "copies", how="left")
     alone = F.coalesce(F.col("component"), F.col("id"))
