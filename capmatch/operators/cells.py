@@ -5,6 +5,7 @@ from __future__ import annotations
 import json
 from collections.abc import Mapping, Sequence
 from dataclasses import dataclass
+from functools import cached_property
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
@@ -116,6 +117,10 @@ class CellIndex:
         """(b1..bd, cell, n) of the cells that have fragments: the stored one, else counted from the rows."""
         return self.cells if self.cells is not None else self.table.groupBy(*bs(self.d), "cell").agg(F.count("*").alias("n"))
 
+    @cached_property
+    def n_cells(self) -> int:
+        return self.directory().count()
+
     def celled(self, rows: DataFrame) -> DataFrame:
         """Adds digits and cell to rows that have x1..xd."""
         return with_cells(rows, self.cuts)

@@ -153,9 +153,10 @@ def bounds(index: CellIndex, request: RequestGraph, fragment: RequestFragment) -
 BROADCAST_CELLS = 500_000
 
 
-def probe_many(index: CellIndex, wanted: DataFrame, ops: Sequence[str | None] | None = None) -> DataFrame:
+def probe_many(index: CellIndex, wanted: DataFrame, ops: Sequence[str | None] | None = None, ends: Sequence[tuple[float, float] | None] | None = None, n_wanted: int | None = None) -> DataFrame:
     """Candidates of many request fragments in one job: rows of ``wanted`` are (frag, v1..vd), ``ops`` the operator of
-    each dimension (le if not given; None: no need).
+    each dimension (le if not given; None: no need). ``ends`` and ``n_wanted``, the least and largest value of each
+    dimension and the number of rows, are counted unless given.
 
     Cells are classified against all fragments on the directory (a theta join whose
     sides are the cells and the requests, not the data); rows that no fragment can use
@@ -165,14 +166,18 @@ def probe_many(index: CellIndex, wanted: DataFrame, ops: Sequence[str | None] |
     d = index.d
     ops = list(ops or ["le"] * d)
     used = [i for i in range(1, d + 1) if ops[i - 1] is not None]
-    ends = wanted.agg(*[f(f"v{i}").alias(f"{f.__name__}{i}") for i in used for f in (F.min, F.max)]).first() if used else None
-    if ends is not None and ends[0] is None:
+    if ends is None or n_wanted is None:
+        found = wanted.agg(F.count("*"), *[f(f"v{i}") for i in used for f in (F.min, F.max)]).first()
+        n_wanted, ends = found[0], [None] * d
+        for k, i in enumerate(used):
+            ends[i - 1] = (found[2 * k + 1], found[2 * k + 2])
+    if not n_wanted:
         return index.table.select(F.lit(None).cast("long").alias("frag"), *index.ids).limit(0)
     q, pruned = wanted, F.lit(True)
     for i in used:
         cuts, op = index.cuts[i - 1], ops[i - 1]
         q = q.withColumn(f"q{i}", digit(F.col(f"v{i}"), cuts))
-        low, high = digit_of(ends[f"min{i}"], cuts), digit_of(ends[f"max{i}"], cuts)
+        low, high = (digit_of(v, cuts) for v in ends[i - 1])
         b = F.col(f"b{i}")
         pruned = pruned & {"le": b >= low, "lt": b >= low, "ge": b <= high, "gt": b <= high, "eq": b.between(low, high), "ne": F.lit(True)}[op]
 
@@ -181,7 +186,7 @@ def probe_many(index: CellIndex, wanted: DataFrame, ops: Sequence[str | None] |
 
     possible = against(lambda b, at, op, i: {"le": b >= at, "lt": b >= at, "ge": b <= at, "gt": b <= at, "eq": b == at, "ne": F.lit(True)}[op])
     cells = index.directory().where(pruned).join(F.broadcast(q), possible).drop("n", *bs(d))
-    if cells.count() <= BROADCAST_CELLS:
+    if index.n_cells * n_wanted <= BROADCAST_CELLS:
         cells = F.broadcast(cells)
     rows = index.table.where(pruned).join(cells, "cell")
 
