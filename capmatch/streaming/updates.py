@@ -232,7 +232,7 @@ def watch(request: RequestGraph, g: CapacityGraph, answers: list[tuple[int, Data
 
 def touching(updates: DataFrame, postings: DataFrame) -> DataFrame:
     """Stream with static: the fragments (n1..nk of ``postings``) that each update touches, as it arrives."""
-    return updates.join(postings, "id").select("seq", "ts", "value", *[c for c in postings.columns if c != "part"])
+    return updates.join(postings, "id").select("seq", "ts", "value", *[c for c in postings.columns if c not in ("id", "part")])
 
 
 def asked_after(updates: DataFrame, requests: DataFrame, within: str = "1 hour", late: str = "1 day") -> DataFrame:

@@ -69,7 +69,7 @@ def test_stream_keeps_the_index_fresh(spark, small, tmp_path):
     answers = []
     q = w.AFTER
     kept.watchers.append(stream.watch(q, w.memory_graph(spark, small), answers))
-    first = kept.index
+    first = w.memory_index(spark, small, 5)  # what the stream starts from; its own old versions are deleted
     run = stream.maintain(stream.read_updates(spark, path), kept, str(tmp_path / "cp"))
     run.awaitTermination(240)
     assert run.exception() is None and kept.version == 3 and len(kept.log) == 4
