@@ -6,11 +6,13 @@ import pytest
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from capmatch import labels, sql
+from capmatch import labels, metrics, sql
 from capmatch import workloads as w
+from capmatch.baselines import backtrack
+from capmatch.functions import udfs
 from capmatch.graphs import label_trace, latest
-from capmatch.operators import cells, match, mine
-from capmatch.plans.canon import PATH2, TRIANGLE
+from capmatch.operators import cells, match, mine, search
+from capmatch.plans.canon import EDGE, PATH2, TRIANGLE
 from capmatch.sources import tables
 from capmatch.streaming import updates as stream
 
@@ -169,3 +171,34 @@ def test_replayed_batch_is_written_once(spark, small, tmp_path):
     q = stream.parquet_sink(stream.deduplicated(stream.read_updates(spark, path)), str(tmp_path / "out"), str(tmp_path / "cps"))
     q.awaitTermination(240)
     assert spark.read.parquet(str(tmp_path / "out")).groupBy("id", "seq").count().where("count > 1").count() == 0
+
+
+def test_user_functions(spark, small):
+    sql.register_functions(spark)
+    text = json.dumps({"nodes": {"a": 0.3, "b": {"cpu": ["ge", 0.5]}, "c": 0.7}, "edges": ["ab", "bc"]})
+    got = rows(spark.sql(f"SELECT * FROM request_parts('{text}', '{EDGE.code} {PATH2.code}')"))
+    assert {r[0] for r in got} == {"ab", "bc", "ab_bc"} and ("ab_bc", PATH2.code, 0, "b", '{"cpu": ["ge", 0.5]}') in got
+    shapes = [([(0, 1), (1, 2), (2, 0)],), ([(7, 9), (9, 8)],), ([(0, 1), (2, 3)],), ([],), (None,)]
+    df = spark.createDataFrame(shapes, "edges array<struct<i:int,j:int>>")
+    df.createOrReplaceTempView("graphs")
+    assert [r[0] for r in spark.sql("SELECT canon_code(edges) FROM graphs").collect()] == [TRIANGLE.code, PATH2.code, None, None, None]
+    labelled = spark.createDataFrame([(k % 2, float(k)) for k in range(20)] + [(2, None)], "g int, x double")
+    cuts = labelled.groupBy("g").agg(udfs.equi_depth_cuts(4)("x").alias("cuts"))
+    assert rows(cuts) == [(0, [4.0, 8.0, 14.0]), (1, [5.0, 9.0, 15.0]), (2, [])]
+
+
+def test_generated_sql_equals_the_probe(spark, small):
+    ix = w.index(spark, small, "supply", PATH2)
+    ix.table.createOrReplaceTempView("ix_supply")
+    for needs in ([("le", 0.4), ("ge", 0.8), None], [("lt", 0.3), ("gt", 0.9), ("ne", 0.5)], [("eq", 0.5), None, None]):
+        assert rows(spark.sql(sql.probe_sql(ix, "ix_supply", needs, ["a", "b", "c"]))) == rows(search.probe(ix, needs))
+
+
+def test_comparisons_and_budgets(spark, small):
+    ix, q = w.Indexes(spark, small, "lattice"), w.REQUESTS["tailtri"].request
+    assert metrics.comparisons(ix, q) == metrics._comparisons_one_by_one(ix, q, match.request_fragments(q, ix))
+    assert metrics.within(spark, 60, lambda: spark.range(10).count())[1] == 10
+    assert metrics.within(spark, 1.0, lambda: spark.range(10**7).crossJoin(spark.range(10**7).toDF("x")).selectExpr("sum(id % 7 * x)").collect()) is None
+    assert spark.range(5).count() == 5
+    found = w.matching("triangle")(spark, small)
+    assert metrics.exactness(found, backtrack.levelwise(w.graph(spark, small, "lattice"), w.REQUESTS["triangle"].request)) == {"recall": 1.0, "precision": 1.0}
