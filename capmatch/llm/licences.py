@@ -1,6 +1,6 @@
 """Licence scans (DataFrame functions only).
 
-Lines, paragraphs, sentences and whole texts are normalised to words and compared with licence
+Lines, paragraphs and whole texts are normalised to words and compared with licence
 templates by Dice's coefficient over distinct word bigrams. For a threshold t,
 2|A n B| / (|A| + |B|) >= t implies t/(2-t) <= |A|/|B| <= (2-t)/t, so a template is
 looked at only within these size bounds. The templates are a constant of a few
@@ -59,10 +59,6 @@ TEMPLATES = {
 }
 
 
-#: A full stop (or its like) and the blanks after it.
-SENTENCE_END = "[.!?;][\\x20\\t\\r\\n]+"
-
-
 def template_bigrams(text: str) -> list[str]:
     """Distinct bigrams of a template, normalised like the texts; a single word stands for itself."""
     words = re.sub("[^0-9a-z\x80-\U0010ffff]+", " ", text.translate({c: c + 32 for c in range(65, 91)})).strip(" ").split(" ")
@@ -106,21 +102,19 @@ BEST = "struct<dice:double,name:string,unit:int>"
 
 
 def license_scan(docs: DataFrame, text: str = "text", threshold: float = 0.8, templates: dict[str, str] = TEMPLATES) -> DataFrame:
-    """``docs`` with ``license``, ``dice``, ``license_unit`` (number of the line, then paragraph, then sentence, then
-    the whole text, in which it was found), ``n_licenses`` (distinct templates that reach the threshold)."""
+    """``docs`` with ``license``, ``dice``, ``license_unit`` (number of the line, then paragraph, then the whole
+    text, in which it was found), ``n_licenses`` (distinct templates that reach the threshold)."""
     p = hidden(docs, "cm_")
     parts = {name: template_bigrams(body) for name, body in sorted(templates.items())}
     bounds = {name: size_bounds(len(b), threshold) for name, b in parts.items()}
     anchors = sorted({w for b in parts.values() for w in anchor_words(b, threshold)})
     low, high = min(a for a, _ in bounds.values()), max(b for _, b in bounds.values())
     body = F.coalesce(F.col(f"`{text}`"), F.lit(""))
-    # Lines, blank-line paragraphs of several lines, sentences and the whole text. A unit of n words has n - 1 bigrams
+    # Lines, blank-line paragraphs of several lines and the whole text. A unit of n words has n - 1 bigrams
     # at most; a single word stands for itself.
     paragraphs = F.filter(F.split(body, "\\n[\\x20\\t\\r]*\\n", -1), lambda x: x.contains("\n"))
-    sentences = F.split(body, SENTENCE_END, -1)
-    sentences = F.when(F.size(sentences) > 1, sentences).otherwise(F.array().cast("array<string>"))
     whole = F.when(body.contains("\n"), F.array(body)).otherwise(F.array().cast("array<string>"))
-    units = F.concat(F.split(body, "\n", -1), paragraphs, sentences, whole)
+    units = F.concat(F.split(body, "\n", -1), paragraphs, whole)
     # So many words need so many characters; of longer units the words are counted.
     roomy = F.filter(
         F.transform(units, lambda x, i: F.struct(i.alias("unit"), x.alias("body"))),

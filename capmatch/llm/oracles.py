@@ -7,7 +7,7 @@ model's verdicts (9); the tests hold these against brute force. What SQL can say
 from __future__ import annotations
 
 from .common import LOWER, UPPER
-from .licences import SENTENCE_END, TEMPLATES, size_bounds, template_bigrams
+from .licences import TEMPLATES, size_bounds, template_bigrams
 
 _BLANKS = "' ' || chr(9) || chr(10) || chr(11) || chr(12) || chr(13)"
 
@@ -31,7 +31,7 @@ def license_scan(threshold: float = 0.8) -> str:
     return (
         f"WITH t(name, grams, low, high) AS (VALUES {', '.join(rows)}), "
         "d AS (SELECT doc_id, coalesce(text, '') AS body FROM documents), "
-        f"p AS (SELECT doc_id, string_split(body, chr(10)) || list_filter(string_split_regex(body, '\\n[ \\t\\r]*\\n'), lambda x: contains(x, chr(10))) || CASE WHEN len(string_split_regex(body, '{SENTENCE_END}')) > 1 THEN string_split_regex(body, '{SENTENCE_END}') ELSE [] END || CASE WHEN contains(body, chr(10)) THEN [body] ELSE [] END AS units FROM d), "
+        f"p AS (SELECT doc_id, string_split(body, chr(10)) || list_filter(string_split_regex(body, '\\n[ \\t\\r]*\\n'), lambda x: contains(x, chr(10))) || CASE WHEN contains(body, chr(10)) THEN [body] ELSE [] END AS units FROM d), "
         "u AS (SELECT doc_id, unnest(units) AS body, generate_subscripts(units, 1) - 1 AS unit FROM p), "
         f"w AS (SELECT doc_id, unit, string_split(trim(regexp_replace(translate(body, '{UPPER}', '{LOWER}'), '[\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+', ' ', 'g'), ' '), ' ') AS words FROM u), "
         "g AS (SELECT doc_id, unit, CASE WHEN len(words) > 1 THEN list_distinct(list_transform(range(1, len(words)), lambda i: words[i] || ' ' || words[i + 1])) ELSE words END AS grams FROM w), "
