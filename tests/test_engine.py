@@ -1,5 +1,6 @@
 """Grid, search, joins, updates and baselines on the given tables and on small fixtures."""
 
+import itertools
 import random
 
 import pytest
@@ -113,6 +114,38 @@ def test_first_r_of_star10_looks_at_every_hub(spark):
     assert len(found) == 100 and all(r["a"] == hub and set(r) == {hub, *range(2000, 2010)} for r in found)
 
 
+def test_star10_below_hubs_of_many_leaves(spark):
+    """Hub 1 has nine able leaves of ten, hub 2 ten, hub 3 has 16: 2.9e10 mappings, that a chain of joins would build."""
+    leaves = {1: range(100, 110), 2: range(200, 210), 3: range(300, 316)}
+    nodes = [(i, 0.9) for i in leaves] + [(i, 0.1 if i == 104 else 0.3) for own in leaves.values() for i in own]
+    g = capacity_graph(spark.createDataFrame(nodes, "id long, cpu double"), spark.createDataFrame([(h, i) for h, own in leaves.items() for i in own], "src long, dst long"))
+    indexes = {PATH2: cells.build(g, PATH2).stored()}
+    assert list(map(tuple, w.star10_least(indexes, 100).collect())) == [(2, *p) for p in itertools.islice(itertools.permutations(leaves[2]), 100)]
+    g = capacity_graph(g.nodes.where("id not between 200 and 209"), g.edges.where("src <> 2"))
+    found = w.star10_least({PATH2: cells.build(g, PATH2).stored()}, 100)
+    assert list(map(tuple, found.collect())) == [(3, *p) for p in itertools.islice(itertools.permutations(leaves[3], 10), 100)]
+
+
+@pytest.mark.parametrize("carried", [7, match.CARRIED])
+def test_least_r_leaves_nothing_out(spark, monkeypatch, carried):
+    monkeypatch.setattr(match, "CARRIED", carried)
+    rng = random.Random(10)
+    edges = sorted({(u, v) for u, v in ((rng.randrange(12), rng.randrange(12)) for _ in range(40)) if u < v})
+    g = capacity_graph(spark.createDataFrame([(i, 0.9 if i in (3, 10) else 0.5) for i in range(12)], "id long, cpu double"), spark.createDataFrame(edges, "src long, dst long"))
+    q = RequestGraph.of({"a": 0.5, "b": 0.5, "c": 0.5, "d": 0.9}, "ab bc cd")
+    indexes = {s: cells.build(g, s).stored() for s in (EDGE, PATH2)}
+    parts = {f.name: f for f in match.request_fragments(q, indexes)}
+    sets = {f: search.candidates(indexes[f.shape], q, f) for f in parts.values()}
+    both = {(u, v) for e in edges for u, v in (e, e[::-1])}
+    want = [p for p in itertools.permutations(range(12), 4) if p[3] in (3, 10) and all(e in both for e in itertools.pairwise(p))]
+    order = [parts["ab_bc"], parts["cd"]]
+    for r in (0, 1, 20, len(want), len(want) + 5):
+        assert list(map(tuple, match.least_r(order, sets, q, r).collect())) == want[:r]
+    for wrong in ([parts["bc_cd"], parts["ab"]], [parts["ab_bc"]]):
+        with pytest.raises(ValueError):
+            match.least_r(wrong, sets, q, 5)
+
+
 def test_distinct_times_automorphisms(spark, small):
     for name, aut in (("cycle4", 8), ("k4", 24), ("cycle5", 10)):
         assert w.matching(name)(spark, small).count() == aut * w.matching(name, distinct=True)(spark, small).count()
