@@ -417,3 +417,20 @@ def test_neighbours_come_from_blocks_of_products(spark, small):
     far = lambda a, b: -round(sum(x * y for x, y in zip(e[a], e[b], strict=True)), 12)
     want = [(a * 3, b * 3) for a in range(400) for b in sorted((b for b in range(400) if b != a), key=lambda b: (far(a, b), b))[:8]]
     assert got == sorted(want)
+
+
+@pytest.mark.parametrize("n", [1, 7, 90])
+def test_lattice_of_a_size_that_is_not_listed(spark, n):
+    """Edges join the ids whose digits differ in one place, also under radices that the SQL twins don't list."""
+    dims = graphs.radices(n)
+    assert n not in graphs.RADICES and np.prod(dims) == n
+
+    def digits(i):
+        out = []
+        for r in dims:
+            i, x = divmod(i, r)
+            out.append(x)
+        return out
+
+    want = [(a, b) for a in range(n) for b in range(a + 1, n) if sum(x != y for x, y in zip(digits(a), digits(b), strict=True)) == 1]
+    assert rows(graphs.lattice_edges(spark.range(n), dims)) == sorted(want)
