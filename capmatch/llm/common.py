@@ -3,12 +3,15 @@ character classes of the query contracts."""
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+from contextlib import contextmanager
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..sources.storage import durable, spent
 
-__all__ = ["BLANKS", "LOWER", "UPPER", "ascii_lower", "durable", "hash128", "held_out", "hidden", "let", "pieces", "replaced", "skew_join", "spent", "table"]
+__all__ = ["BLANKS", "LOWER", "UPPER", "ascii_lower", "batch_bytes", "durable", "hash128", "held_out", "hidden", "let", "pieces", "replaced", "skew_join", "spent", "table"]
 
 #: The ASCII blanks that separate words and are stripped from lines.
 BLANKS = " \t\n\x0b\x0c\r"
@@ -73,6 +76,20 @@ def pieces(*columns, rows: int = 250):
         yield from zip(*[c.slice(at, rows).to_pylist() for c in columns], strict=True)
 
 
+@contextmanager
+def batch_bytes(spark: SparkSession, most: int) -> Iterator[None]:
+    """What runs within gets Arrow batches that end at ``most`` bytes and a row, or sooner if the session says so: rows
+    alone don't bound them, and each is held by the JVM, outside its heap, and by the Python worker."""
+    key = "spark.sql.execution.arrow.maxBytesPerBatch"
+    before = spark.conf.get(key)
+    limit = spark._jvm.org.apache.spark.network.util.JavaUtils.byteStringAsBytes(before)
+    spark.conf.set(key, min(limit, most) if limit > 0 else most)
+    try:
+        yield
+    finally:
+        spark.conf.set(key, before)
+
+
 def held_out(doc_id: Column, mod: int, rest: int) -> Column:
     """crc32 of the id written as text, modulo ``mod``, equals ``rest``; a null id counts as the empty text."""
     return (F.crc32(F.coalesce(doc_id.cast("string"), F.lit("")).cast("binary")) % mod) == rest

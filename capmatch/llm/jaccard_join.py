@@ -17,7 +17,7 @@ a passage which many documents share does not bring them together.
 
 Hot spots: a target with many queries is verified in chunks, a token that many classes
 hold is dealt to several tasks, and sets that were verified are deleted before the next
-are built.
+are built. Batches for the Python workers are bounded in bytes, whatever the texts' lengths.
 
 Defined cases: a null or empty text has no shingle and is its own component; a null id
 has no component; rows that share an id count as one document with the links of both
@@ -36,7 +36,7 @@ from pyspark.sql import functions as F
 
 from ..operators.components import components
 from ..shipping import ship
-from .common import durable, skew_join, spent
+from .common import batch_bytes, durable, skew_join, spent
 
 SKETCH = 8
 #: Equal min-hashes from which a class is verified against a centre, and from which it may join the centre's group.
@@ -49,6 +49,8 @@ CHUNK_SHINGLES = 100_000
 CHUNK_ROWS, SHORT_CHUNKS = 64, 16
 #: A token of more classes than this, and than one class in HOT_PART, is dealt to several tasks.
 HOT_CLASSES, HOT_PART = 1024, 2000
+#: Texts and sets go to the Python workers in batches of so many bytes.
+BATCH_BYTES = 4 << 20
 
 _LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
 _MIX = (np.uint64(0x9E3779B97F4A7C15), np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB))
@@ -274,6 +276,11 @@ def _overlap(a: Column, b: Column, percent: int) -> Column:
 
 def jaccard_components(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", k: int = 4, percent: int = 85) -> DataFrame:
     """One row per row of ``docs``: its id, n_shingles, component_id and copies (rows with its very set)."""
+    with batch_bytes(docs.sparkSession, BATCH_BYTES):  # all that needs Python is written within; what returns is joins
+        return _joined(docs, text, doc_id, k, percent)
+
+
+def _joined(docs: DataFrame, text: str, doc_id: str, k: int, percent: int) -> DataFrame:
     spark = docs.sparkSession
     ship(spark)
     sc = spark.sparkContext

@@ -358,6 +358,45 @@ def test_jaccard_join(spark, monkeypatch, k, percent):
     assert got == jaccard_truth(rows, k, percent)
 
 
+def test_jaccard_join_batches_bounded(spark, tmp_path, monkeypatch):
+    key, noted = "spark.sql.execution.arrow.maxBytesPerBatch", str(tmp_path / "noted")
+    before = spark.conf.get(key)
+
+    def watched(made):
+        def make(*args):
+            rows = made(*args)
+
+            def noting(batches):
+                def each():
+                    for b in batches:
+                        with open(noted, "a") as f:
+                            f.write(f"{b.nbytes}\n")
+                        yield b
+
+                return rows(each())
+
+            return noting
+
+        return make
+
+    for name in ("_sketch_rows", "_prefix_rows", "_set_rows"):
+        monkeypatch.setattr(jaccard_join, name, watched(getattr(jaccard_join, name)))
+    docs = spark.range(0, 900, 1, 1).select(F.col("id").alias("doc_id"), F.expr("repeat(concat('w', id % 600, ' '), 4000)").alias("text"))
+    out = jaccard_join.jaccard_components(docs)
+    assert sorted((r["doc_id"], r["component_id"], r["copies"]) for r in out.collect()) == [(i, i % 600, 1 + (i % 600 < 300)) for i in range(900)]
+    with open(noted) as f:
+        sizes = [int(x) for x in f]
+    assert sum(sizes) > 30_000_000 and max(sizes) <= 5_000_000
+    assert spark.conf.get(key) == before
+
+
+def test_jaccard_join_in_tiny_batches(spark, monkeypatch):
+    monkeypatch.setattr(jaccard_join, "BATCH_BYTES", 300)
+    rows = hostile()
+    out = jaccard_join.jaccard_components(table(spark, rows, True))
+    assert sorted((r["doc_id"], r["n_shingles"], r["component_id"]) for r in out.collect()) == jaccard_truth(rows)
+
+
 def test_jaccard_join_without_documents(spark):
     assert jaccard_join.jaccard_components(table(spark, [])).count() == 0
     got = jaccard_join.jaccard_components(table(spark, [(1, None, None), (None, "a b", "s"), (2, "", "s")])).collect()
